@@ -6,9 +6,17 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from joingraph.llm.bpe import op3
 from joingraph.llm.exact_dedup import OP8_SQL, op8
+from joingraph.llm.packing import op5
+from joingraph.llm.quality import op2
+from joingraph.llm.sharding import op1
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_kd_sharding": op1,
+    "op2_quality_rules": op2,
+    "op3_byte_bpe": op3,
+    "op5_cost_packing": op5,
     "op8_exact_dedup": op8,
 }
 
