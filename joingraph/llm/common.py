@@ -7,14 +7,17 @@ whose names clash with its own, never reach its plan.
 
 from __future__ import annotations
 
-import tempfile
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from joingraph.recovery import cut
+
+__all__ = ["NO_ID", "chunks", "cut", "documents", "flat", "gather", "mix64", "parts_for", "powers", "table", "union_of", "word_hashes", "words"]
+
 #: Text that one vectorised step works on at most, unless a single text is longer.
 CHUNK_BYTES = 2 << 20
 #: Stands for a null id wherever ids are compared: a row without id comes after all others.
@@ -30,16 +33,6 @@ def documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """`df` written once to the checkpoint folder that the cluster names, and read from there."""
-    spark = df.sparkSession
-    sc = spark.sparkContext
-    if sc.getCheckpointDir() is None:
-        shared = sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoint-")
-        sc.setCheckpointDir(shared)
-    return df.checkpoint(eager=True)
-
-
 def parts_for(spark: SparkSession, rows: int, rows_each: int) -> int:
     """How many shards keep each below `rows_each` rows, never under the session's parallelism."""
     floor = int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -154,7 +147,3 @@ def union_of(starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarr
     new[1:] = s[1:] > e[:-1]
     at = np.flatnonzero(new)
     return s[at], e[np.append(at[1:], len(s)) - 1]
-
-
-def skew_safe(column: Column, ways: int) -> Column:
-    return F.pmod(F.xxhash64(column), F.lit(ways))

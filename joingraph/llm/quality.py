@@ -203,27 +203,44 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> Quality
     return QualityModel(w.reshape(4, -1).astype(np.float32), bias, slope, offset)
 
 
+def _verdict(model: QualityModel | None, keep_from: float, raw: np.ndarray, bounds: np.ndarray) -> tuple[dict[str, np.ndarray], np.ndarray, np.ndarray, np.ndarray]:
+    """Of flat texts: base counts, base_failed, p_good, kept."""
+    found = words(raw, bounds)
+    hashes = word_hashes(raw, *found[:2])
+    counts = base_counts(raw, bounds, found, hashes)
+    failed = (counts["n_words"] < MIN_WORDS) | (100 * counts["n_repeat_words"] > MAX_REPEATED * counts["n_words"])
+    p = model.probability(raw, bounds, found, hashes) if model is not None else np.ones(len(bounds) - 1)
+    return counts, failed, p, ~failed & (p >= keep_from)
+
+
 def judge(docs: DataFrame, model: QualityModel | None, keep_from: float = KEEP_FROM, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row for each document: the base counts, base_failed, p_good (1 without a model), kept."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        m = shared.value
         for batch in batches:
-            raw_all, bounds_all = flat(batch.column("text"))
-            for a, b in chunks(bounds_all):
-                raw, bounds = raw_all[bounds_all[a] : bounds_all[b]], bounds_all[a : b + 1] - bounds_all[a]
-                found = words(raw, bounds)
-                hashes = word_hashes(raw, *found[:2])
-                counts = base_counts(raw, bounds, found, hashes)
-                failed = (counts["n_words"] < MIN_WORDS) | (100 * counts["n_repeat_words"] > MAX_REPEATED * counts["n_words"])
-                p = m.probability(raw, bounds, found, hashes) if m is not None else np.ones(b - a)
-                columns = [batch.column("doc_id").slice(a, b - a), *(pa.array(c.astype(np.int64)) for c in counts.values()), pa.array(failed), pa.array(p), pa.array(~failed & (p >= keep_from))]
+            raw, bounds = flat(batch.column("text"))
+            for a, b in chunks(bounds):
+                counts, failed, p, kept = _verdict(shared.value, keep_from, raw[bounds[a] : bounds[b]], bounds[a : b + 1] - bounds[a])
+                columns = [batch.column("doc_id").slice(a, b - a), *(pa.array(c.astype(np.int64)) for c in counts.values()), pa.array(failed), pa.array(p), pa.array(kept)]
                 yield pa.RecordBatch.from_arrays(columns, [c.split()[0] for c in VERDICT.split(", ")])
 
     return documents(docs, id_col, text_col).mapInArrow(run, VERDICT)
 
 
+def keep_good(docs: DataFrame, model: QualityModel | None, keep_from: float = KEEP_FROM, text_col: str = "text") -> DataFrame:
+    """The rows of `docs`, with all their columns, whose text is kept; nothing is joined or moved."""
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+
+    def kept(text: pa.Array) -> pa.Array:
+        raw, bounds = flat(text)
+        parts = [_verdict(shared.value, keep_from, raw[bounds[a] : bounds[b]], bounds[a : b + 1] - bounds[a])[3] for a, b in chunks(bounds)]
+        return pa.array(np.concatenate(parts) if parts else np.zeros(0, bool))
+
+    kept.__annotations__ = {"text": pa.Array, "return": pa.Array}
+    return docs.where(F.arrow_udf(kept, "boolean")(F.coalesce(F.col(text_col).cast("string"), F.lit(""))))
+
+
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents judged by a model of the labelled ones."""
     docs = table(spark, sf_dir, "documents")
