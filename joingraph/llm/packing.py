@@ -7,8 +7,8 @@ room for it, and is cut over several only where none has.  A group opens as many
 its remainders fill, and the rest of fewer ids goes to sequences whose lengths are powers of two, so
 that nothing is padded.
 
-White space separates the tokenizer's words, so a text is encoded run by run, and runs seen before
-are looked up.
+White space separates the tokenizer's words, so a text is encoded piece by piece, and pieces seen
+before are looked up.
 
 Defined results: a null or empty text is the closing id alone; repeated rows and null ids are packed
 like others; an empty table gives no pieces.
@@ -32,7 +32,12 @@ from joingraph.llm.common import chunks, documents, flat, gather, table
 
 GROUP_TOKENS = 1 << 20
 COST_LINEAR, COST_SQUARE = 1.0, 1.0 / 1024
-CACHED_RUNS = 300_000
+#: Distinct pieces that a worker keeps encoded before it starts afresh.
+CACHED_PIECES = 1_000_000
+#: A word of plain or Latin-1 letters without the marks that end its run of text, else a whole run;
+#: the tokenizer parts these letters from the marks too, and knows their lower case only.
+PIECE = "[A-Za-zÀ-ÖØ-öø-ÿ]+(?=[.,;:!?]*(?:[ \t\n\r\x0b\x0c]|$))|[^ \t\n\r\x0b\x0c]+"
+LETTERS = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+")
 PIECES = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long"
 
 
@@ -44,34 +49,38 @@ def _tokenizer(path: str):
     return Tokenizer.from_file(path)
 
 
-class RunEncoder:
-    """Ids of texts by the tokenizer file, through the runs between ASCII white space."""
+class PieceEncoder:
+    """Ids of texts by the tokenizer file, through the pieces between ASCII white space."""
 
     def __init__(self, path: str):
         tokenizer = _tokenizer(path)
         self.batch = getattr(tokenizer, "encode_batch_fast", tokenizer.encode_batch)
-        self.split = re.compile(r"[^ \t\n\r\x0b\x0c]+").findall
+        self.split = re.compile(PIECE).findall
         self._clear()
 
     def _clear(self) -> None:
         self.index: dict[str, int] = {}
+        self.lower: dict[str, int] = {}
         self.ids, self.start, self.length = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64)
 
     def __call__(self, texts: list[str], closing: int) -> tuple[np.ndarray, np.ndarray]:
         """Flat ids with the closing id after each text, and the bounds of each."""
         found = [self.split(t) for t in texts]
-        if len(self.index) > CACHED_RUNS:
+        if len(self.index) > CACHED_PIECES:
             self._clear()
         if not self.index:  # slot 0 closes a text
             self.index, self.ids, self.start, self.length = {"": 0}, np.array([closing], np.uint32), np.zeros(1, np.int64), np.ones(1, np.int64)
-        new = list(set(chain.from_iterable(found)).difference(self.index))
-        if new:
-            coded = [e.ids for e in self.batch(new, add_special_tokens=False)]
+        new = set(chain.from_iterable(found)).difference(self.index)
+        plain = {w: w.lower() if LETTERS.fullmatch(w) else w for w in new}
+        unseen = list(set(plain.values()).difference(self.lower))
+        if unseen:
+            coded = [e.ids for e in self.batch(unseen, add_special_tokens=False)]
             size = np.fromiter(map(len, coded), np.int64, len(coded))
-            self.index.update(zip(new, range(len(self.index), len(self.index) + len(new)), strict=True))
+            self.lower.update(zip(unseen, range(len(self.length), len(self.length) + len(unseen)), strict=True))
             self.start = np.concatenate([self.start, len(self.ids) + np.cumsum(size) - size])
             self.ids = np.concatenate([self.ids, np.fromiter(chain.from_iterable(coded), np.uint32, int(size.sum()))])
             self.length = np.concatenate([self.length, size])
+        self.index.update(zip(plain, map(self.lower.__getitem__, plain.values()), strict=True))
         for f in found:
             f.append("")
         at = np.fromiter(map(self.index.__getitem__, chain.from_iterable(found)), np.int64, sum(map(len, found)))
@@ -118,7 +127,7 @@ def pack(docs: DataFrame, path: str, capacity: int = 2048, closing: int = 1, id_
     that is run again gives the same ones."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, first = RunEncoder(path), TaskContext.get().partitionId() << 36
+        encoder, first = PieceEncoder(path), TaskContext.get().partitionId() << 36
         held: list[tuple[pa.Array, np.ndarray, np.ndarray]] = []
         tokens = 0
 

@@ -162,3 +162,17 @@ def test_packing(spark, small):
             padding += 0 if at & (at - 1) == 0 else 2048 - at
         assert padding == 0
     assert packing.pack(docs(spark).limit(0), path).count() == 0
+
+
+def test_pieces_are_encoded_as_whole_texts():
+    import random
+
+    from tokenizers import Tokenizer
+
+    path = P.path("word_bpe_49k.json")
+    tokenizer, encoder, rng = Tokenizer.from_file(path), packing.PieceEncoder(path), random.Random(4)
+    parts = ["it's", "I'LL,", "word", "Word.", "É", "é", "é", "=", "̸", "<|endoftext|>", "<|startoftext|>x", "12", "3.5", "!?", ".", ",", " ", "\n", " ", " ", "\x1c", "Σ", "ΟΔΟΣ", "İ", "ß", "ﬁ", "ÿ", "'", "s", "中文", "​", "́", "ⅷ", "-", "_", "\x00", "😀", "ñ;"]
+    texts = ["".join(rng.choice(parts) for _ in range(rng.randint(1, 14))) for _ in range(4000)]
+    ids, upto = encoder(texts, 1)
+    for k, text in enumerate(texts):
+        assert ids[upto[k] : upto[k + 1]].tolist() == [*tokenizer.encode(text, add_special_tokens=False).ids, 1], repr(text)
