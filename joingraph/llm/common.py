@@ -8,6 +8,7 @@ whose names clash with its own, never reach its plan.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -20,6 +21,8 @@ __all__ = ["NO_ID", "chunks", "cut", "documents", "flat", "gather", "mix64", "pa
 
 #: Text that one vectorised step works on at most, unless a single text is longer.
 CHUNK_BYTES = 2 << 20
+#: Bytes or pieces that index arithmetic takes at once.
+BLOCK_UNITS = 1 << 20
 #: Stands for a null id wherever ids are compared: a row without id comes after all others.
 NO_ID = np.iinfo(np.int64).max
 
@@ -80,7 +83,6 @@ def mix64(x: np.ndarray) -> np.ndarray:
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, *range(0x09, 0x0E)]] = True
-_ODD = np.uint64(0x9E3779B97F4A7C15)
 
 
 def powers(base: int, n: int) -> np.ndarray:
@@ -113,28 +115,46 @@ def words(raw: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray,
     return starts, ends, np.searchsorted(starts, bounds)
 
 
+@lru_cache(2)
+def _tables(size: int) -> tuple[np.ndarray, np.ndarray]:
+    base = 0x9E3779B97F4A7C15
+    return powers(base, size), powers(pow(base, -1, 1 << 64), size)
+
+
 def word_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """A 64-bit hash of each word, the same wherever the word stands."""
-    if not len(starts):
-        return np.zeros(0, np.uint64)
-    # a polynomial over the bytes: prefix sums give each word's own, then its place is divided out
-    p = powers(int(_ODD), len(raw) + 1)
+    out = np.empty(len(starts), np.uint64)
     seeds = mix64(np.arange(256, dtype=np.uint64) + np.uint64(0x51))
-    total = np.zeros(len(raw) + 1, np.uint64)
-    np.cumsum(seeds[raw] * p[:-1], out=total[1:], dtype=np.uint64)
-    back = powers(pow(int(_ODD), -1, 1 << 64), len(raw) + 1)
-    h = (total[ends] - total[starts]) * back[starts]
-    return mix64(h ^ (ends - starts).astype(np.uint64) * np.uint64(0xA24BAED4963EE407))
+    i = 0
+    while i < len(starts):  # blocks of words, so that memory does not grow with the text
+        j = max(i + 1, int(np.searchsorted(starts, starts[i] + BLOCK_UNITS)))
+        low, high = int(starts[i]), int(ends[j - 1])
+        s, e = starts[i:j] - low, ends[i:j] - low
+        # a polynomial over the bytes: prefix sums give each word's own, then its place is divided out
+        p, back = _tables(1 << max(21, (high - low).bit_length()))
+        total = np.zeros(high - low + 1, np.uint64)
+        np.cumsum(seeds[raw[low:high]] * p[: high - low], out=total[1:], dtype=np.uint64)
+        h = (total[e] - total[s]) * back[s]
+        out[i:j] = mix64(h ^ (e - s).astype(np.uint64) * np.uint64(0xA24BAED4963EE407))
+        i = j
+    return out
 
 
 def gather(raw: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     """The pieces [start, start + length) of `raw`, end to end."""
-    lengths = np.asarray(lengths, np.int64)
-    total = int(lengths.sum())
-    if not total:
-        return np.zeros(0, raw.dtype)
-    at = np.cumsum(lengths) - lengths
-    return raw[np.repeat(np.asarray(starts, np.int64) - at, lengths) + np.arange(total)]
+    lengths, starts = np.asarray(lengths, np.int64), np.asarray(starts, np.int64)
+    upto = np.concatenate([[0], np.cumsum(lengths)])
+    out = np.empty(int(upto[-1]), raw.dtype)
+    i = 0
+    while i < len(starts):  # blocks of pieces, so that the index of places stays small
+        j = max(i + 1, int(np.searchsorted(upto, upto[i] + BLOCK_UNITS, side="right")) - 1)
+        a, b = int(upto[i]), int(upto[j])
+        if j == i + 1:
+            out[a:b] = raw[starts[i] : starts[i] + lengths[i]]
+        else:
+            out[a:b] = raw[np.repeat(starts[i:j] - upto[i:j], lengths[i:j]) + np.arange(a, b)]
+        i = j
+    return out
 
 
 def union_of(starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

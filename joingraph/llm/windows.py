@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 from joingraph.llm.common import NO_ID, chunks, documents, flat, gather, mix64, parts_for, powers, union_of, word_hashes, words
 
 #: Text whose segments form one shard, and segment bytes that a task gathers before it sends them.
-SHARD_BYTES, FLUSH_BYTES = 8 << 20, 48 << 20
+SHARD_BYTES, FLUSH_BYTES = 4 << 20, 32 << 20
 BLOCK = "shard int, meta binary, body binary, key long, twin long, spans binary"
 SPANS = "key long, twin long, spans binary"
 META = np.dtype([("doc", "<i8"), ("twin", "<u4"), ("pos", "<u4"), ("anchor", "<u2"), ("units", "<u2"), ("size", "<u4")])
@@ -100,7 +100,8 @@ def same_bytes(raw: np.ndarray, a: np.ndarray, b: np.ndarray, size: np.ndarray)
     """Which pieces of `raw` at a and b, of `size` > 0 bytes each, are equal."""
     if not len(a):
         return np.zeros(0, bool)
-    return np.logical_and.reduceat(gather(raw, a, size) == gather(raw, b, size), np.cumsum(size) - size)
+    same = gather(raw, a, size) == gather(raw, b, size)
+    return np.logical_and.reduceat(same, np.cumsum(size) - size)
 
 
 def later_copies(raw: np.ndarray, start: np.ndarray, size: np.ndarray, doc: np.ndarray) -> np.ndarray:
