@@ -239,11 +239,13 @@ class PropertyGraph:
         return PropertyGraph(self.vertices, self.edges, Layout(self.layout.placement, self.layout.parts))
 
     def reverse(self) -> PropertyGraph:
-        swap = lambda e: e.withColumnsRenamed({"src": "dst", "dst": "src"})
-        flip = lambda d: None if d is None else swap(d)
+        def swap(df: DataFrame | None, a: str, b: str) -> DataFrame | None:
+            turn = {a: b, b: a}
+            return None if df is None else df.select(*[F.col(turn.get(c, c)).alias(c) for c in df.columns])
+
         lay = self.layout
-        turned = Layout(lay.placement, lay.parts, flip(lay.placed), None if lay.routing is None else lay.routing.withColumnsRenamed({"as_src": "as_dst", "as_dst": "as_src"}))
-        return PropertyGraph(self.vertices_all, swap(self.edges_all), turned)
+        turned = Layout(lay.placement, lay.parts, swap(lay.placed, "src", "dst"), swap(lay.routing, "as_src", "as_dst"))
+        return PropertyGraph(self.vertices_all, swap(self.edges_all, "src", "dst"), turned)
 
     def with_vertices(self, vertices: DataFrame) -> PropertyGraph:
         """Other vertex attributes on the same edges; the layout is shared, nothing moves."""
@@ -264,7 +266,7 @@ class PropertyGraph:
         """Edges with pid, partitioned by it and sorted by source; written once for each layout."""
         lay = self.layout
         if lay.placed is None:
-            edges = self.edges
+            edges = cut(self.edges)  # counted and placed from one copy
             lay.parts = lay.parts or parts_for(self.spark, edges.count())
             with_pid = edges.withColumn("pid", F.pmod(lay.placement.pid(lay.parts), F.lit(lay.parts)).cast("int"))
             lay.placed = cut(with_pid.repartitionById(lay.parts, F.col("pid")).sortWithinPartitions("pid", "src"))

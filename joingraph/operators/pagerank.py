@@ -19,9 +19,10 @@ from joingraph.recovery import cut
 def weighted(g: PropertyGraph, weights: str = "outdeg") -> PropertyGraph:
     """`g` with the edge column w: 1 / out-degree (parallel edges and loops count), or the named
     column over its sum at the source."""
-    out = g.edges.groupBy("src").agg((F.count(F.lit(1)) if weights == "outdeg" else F.sum(weights)).cast("double").alias("t_"))
+    raw = cut(g.edges)  # read for the sums and for the edges
+    out = raw.groupBy("src").agg((F.count(F.lit(1)) if weights == "outdeg" else F.sum(weights)).cast("double").alias("t_"))
     part = F.lit(1.0) if weights == "outdeg" else F.col(weights)
-    edges = g.edges.join(out, "src").select("src", "dst", *[c for c in g.edge_columns if c != "w"], (part / F.col("t_")).alias("w"))
+    edges = raw.join(out, "src").select("src", "dst", *[c for c in g.edge_columns if c != "w"], (part / F.col("t_")).alias("w"))
     lay = type(g.layout)(g.layout.placement, g.layout.parts)
     return PropertyGraph(g.vertices, edges, lay)
 

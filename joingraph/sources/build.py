@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from joingraph.functions.ids import hashed_id, vid
@@ -23,6 +23,11 @@ def _t(spark: SparkSession, where: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{where}/{name}.parquet")
 
 
+def micros(ts: str | Column) -> Column:
+    """Microseconds since 1970 of a timestamp with or without zone; the session's zone is UTC."""
+    return F.unix_micros((F.col(ts) if isinstance(ts, str) else ts).cast("timestamp"))
+
+
 def _graph(v: DataFrame, e: DataFrame) -> PropertyGraph:
     return PropertyGraph.of(v, e, integrity="trust")
 
@@ -103,7 +108,7 @@ def session(spark: SparkSession, where: str) -> PropertyGraph:
     ev = _t(spark, where, "events")
     v = ev.select(vid("event", "event_id").alias("id"), "user_id", "ts", "event_type")
     w = Window.partitionBy("user_id").orderBy("ts", "event_id")
-    nxt = ev.select("event_id", F.lead("event_id").over(w).alias("next_id"), (F.unix_micros(F.lead("ts").over(w)) - F.unix_micros("ts")).alias("gap"))
+    nxt = ev.select("event_id", F.lead("event_id").over(w).alias("next_id"), (micros(F.lead("ts").over(w)) - micros("ts")).alias("gap"))
     e = nxt.where(F.col("gap") <= GAP_SECONDS * 1_000_000)
     return _graph(v, e.select(vid("event", "event_id").alias("src"), vid("event", "next_id").alias("dst"), "gap"))
 

@@ -16,7 +16,7 @@ from joingraph.operators.pagerank import pagerank, weighted
 from joingraph.operators.structure import coarsen, count_where, k_core, label_propagation, triangle_count
 from joingraph.operators.superstep import Plan, Program, StepLog, run_gas, run_supersteps
 from joingraph.plans.placement import by_expression, grid_shape, input_blocks, placement_stats, routing, rules
-from joingraph.sources.build import GRAPHS
+from joingraph.sources.build import GRAPHS, micros
 from joingraph.workloads.graph_sql import components_ctes, graph_ctes, pagerank_sql, pid_sql
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -109,10 +109,10 @@ def _max_balance(s, d):
     return GRAPHS["trade"](s, d).aggregate_messages(to_src=lambda t: t.dst.acctbal, agg={"top": F.max})
 
 
-@query("revenue_by_supplier", f"WITH {graph_ctes('trade')} SELECT dst AS id, round(sum(revenue), 2) AS revenue, count(*) AS customers FROM trade_e GROUP BY dst")
+@query("revenue_by_supplier", f"WITH {graph_ctes('trade')} SELECT dst AS id, round(sum(revenue), 4) AS revenue, count(*) AS customers FROM trade_e GROUP BY dst")
 def _revenue(s, d):
     out = GRAPHS["trade"](s, d).aggregate_messages(to_dst=lambda t: t.edge.revenue, agg={"revenue": F.sum, "customers": F.count})
-    return out.withColumn("revenue", F.round("revenue", 2))
+    return out.withColumn("revenue", F.round("revenue", 4))
 
 
 @query("messages_both_sides", f"WITH {graph_ctes('basket')} SELECT id, sum(qty) AS total, count(*) AS n FROM (SELECT src AS id, qty FROM basket_e UNION ALL SELECT dst, qty FROM basket_e) GROUP BY id")
@@ -488,7 +488,7 @@ def _pivot(s, d):
 @query("close_events", "SELECT a.event_id AS first_id, b.event_id AS second_id FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE")
 def _close(s, d):
     """A range join: each event meets its own and the next ten-minute cell of the user's events."""
-    e = _table(s, d, "events").select("event_id", "user_id", F.unix_micros("ts").alias("t"))
+    e = _table(s, d, "events").select("event_id", "user_id", micros("ts").alias("t"))
     cell = 600_000_000
     a = e.select(F.col("event_id").alias("first_id"), "user_id", F.col("t").alias("ta"), F.explode(F.array(F.floor(F.col("t") / cell), F.floor(F.col("t") / cell) + 1)).alias("cell"))
     b = e.select(F.col("event_id").alias("second_id"), "user_id", F.col("t").alias("tb"), F.floor(F.col("t") / cell).alias("cell"))
@@ -501,7 +501,7 @@ def _asof(s, d):
     from pyspark.sql import Window
 
     e = _table(s, d, "events").where("event_type IN ('click', 'purchase')")
-    w = Window.partitionBy("user_id").orderBy(F.unix_micros("ts")).rangeBetween(Window.unboundedPreceding, -1)
+    w = Window.partitionBy("user_id").orderBy(micros("ts")).rangeBetween(Window.unboundedPreceding, -1)
     last = F.max(F.when(F.col("event_type") == "click", F.struct("ts", "event_id"))).over(w)
     return e.withColumn("c", last).where("event_type = 'purchase'").select("event_id", F.col("c.event_id").alias("click_id"))
 
