@@ -21,7 +21,7 @@ from pyspark.sql import functions as F
 from joingraph.llm.common import chunks, documents, flat, mix64, powers, table, word_hashes, words
 
 #: Bound of the labelled sample.
-TRAIN_ROWS = 4000
+TRAIN_ROWS = 3000
 #: A document stays if its probability of good quality reaches this.
 KEEP_FROM = 0.35
 #: Base rules: words that a document needs, and the share of words in repeated 3-word windows.
@@ -145,42 +145,61 @@ def _sparse(docs: DataFrame) -> DataFrame:
     return docs.mapInArrow(run, "doc_id long, good int, f binary, v binary")
 
 
-def _fit(rows: list[tuple[int, np.ndarray, np.ndarray]], steps: int = 120, rate: float = 0.08, decay: float = 1e-5) -> tuple[np.ndarray, float]:
+#: Rows whose features one step of the fit holds in wide numbers at once.
+FIT_ROWS = 200
+
+
+def _fit(rows: list[tuple[int, np.ndarray, np.ndarray]], steps: int = 60, rate: float = 0.1, decay: float = 1e-5) -> tuple[np.ndarray, float]:
     """Full-batch Adam on the logistic loss with classes weighted evenly."""
     y = np.array([r[0] for r in rows], np.float64)
-    size = np.array([len(r[1]) for r in rows])
-    ids, value = np.concatenate([r[1] for r in rows]), np.concatenate([r[2] for r in rows]).astype(np.float64)
-    start, row = np.cumsum(size) - size, np.repeat(np.arange(len(rows)), size)
-    used, ids = np.unique(ids, return_inverse=True)
     weight = np.where(y == 1, 0.5 / max(y.sum(), 1), 0.5 / max((1 - y).sum(), 1))
-    w, bias = np.zeros(len(used)), 0.0
-    m, s, mb, sb = np.zeros(len(used)), np.zeros(len(used)), 0.0, 0.0
-    filled = size > 0
+    parts = []
+    for k in range(0, len(rows), FIT_ROWS):
+        part = rows[k : k + FIT_ROWS]
+        parts.append((k, len(part), np.concatenate([r[1] for r in part]), np.concatenate([r[2] for r in part]), np.repeat(np.arange(len(part), dtype=np.int16), [len(r[1]) for r in part])))
+    n = 4 << BITS
+    w, bias = np.zeros(n), 0.0
+    m, s, mb, sb = np.zeros(n), np.zeros(n), 0.0, 0.0
     for t in range(1, steps + 1):
-        margin = np.full(len(rows), bias)
-        margin[filled] += np.add.reduceat(value * w[ids], start[filled])
-        gap = weight * (1 / (1 + np.exp(-np.clip(margin, -60, 60))) - y)
-        g, gb = np.bincount(ids, gap[row] * value, len(used)) + decay * w, gap.sum()
+        g, gb = decay * w, 0.0
+        for k, size, ids, value, row in parts:
+            margin = bias + np.bincount(row, value * w[ids], size)
+            gap = weight[k : k + size] * (1 / (1 + np.exp(-np.clip(margin, -60, 60))) - y[k : k + size])
+            g += np.bincount(ids, gap[row] * value, n)
+            gb += gap.sum()
         m, s, mb, sb = 0.9 * m + 0.1 * g, 0.999 * s + 0.001 * g * g, 0.9 * mb + 0.1 * gb, 0.999 * sb + 0.001 * gb * gb
         fix = (1 - 0.9**t, 1 - 0.999**t)
         w -= rate * (m / fix[0]) / (np.sqrt(s / fix[1]) + 1e-8)
         bias -= rate * (mb / fix[0]) / (np.sqrt(sb / fix[1]) + 1e-8)
-    out = np.zeros(4 << BITS)
-    out[used] = w
-    return out, bias
+    return w, bias
 
 
 def _calibrate(margin: np.ndarray, y: np.ndarray) -> tuple[float, float]:
-    """Slope and offset of log-odds in the margin, by Newton steps with a weak pull to (1, 0)."""
-    a, b = 1.0, 0.0
-    for _ in range(30):
-        p = 1 / (1 + np.exp(-np.clip(a * margin + b, -60, 60)))
-        v = p * (1 - p) + 1e-9
-        ga, gb = ((p - y) * margin).sum() + 1e-2 * (a - 1), (p - y).sum() + 1e-2 * b
-        haa, hab, hbb = (v * margin * margin).sum() + 1e-2, (v * margin).sum(), v.sum() + 1e-2
-        det = haa * hbb - hab * hab
-        a, b = a - (hbb * ga - hab * gb) / det, b - (haa * gb - hab * ga) / det
-    return float(max(a, 1e-3)), float(b)
+    """Slope and offset of log-odds in the margin: Newton steps on the logistic loss, halved until
+    they lower it, with targets drawn in from 0 and 1 so that parted classes keep finite odds."""
+    center, spread = float(margin.mean()), float(margin.std()) or 1.0
+    x = (margin - center) / spread
+    up, down = y.sum(), len(y) - y.sum()
+    target = np.where(y == 1, (up + 1) / (up + 2), 1 / (down + 2))
+
+    def loss(c: np.ndarray) -> float:
+        z = c[0] * x + c[1]
+        return float((np.logaddexp(0, z) - target * z).sum() + 1e-3 * (c @ c))
+
+    c = np.array([1.0, 0.0])
+    for _ in range(60):
+        p = 1 / (1 + np.exp(-np.clip(c[0] * x + c[1], -60, 60)))
+        v, gap = p * (1 - p), p - target
+        grad = np.array([(gap * x).sum(), gap.sum()]) + 2e-3 * c
+        hess = np.array([[(v * x * x).sum(), (v * x).sum()], [(v * x).sum(), v.sum()]]) + (2e-3 + 1e-9) * np.eye(2)
+        step, rate = np.linalg.solve(hess, grad), 1.0
+        while rate > 1e-6 and loss(c - rate * step) > loss(c):
+            rate /= 2
+        c = c - rate * step
+        if np.abs(rate * step).max() < 1e-8:
+            break
+    slope = max(c[0], 1e-6) / spread
+    return float(slope), float(c[1] - slope * center)
 
 
 def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> QualityModel | None:
