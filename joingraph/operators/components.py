@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from joingraph.graph import PropertyGraph
 from joingraph.operators.star_components import star_components
-from joingraph.operators.superstep import Plan, Program, StepLog, run_supersteps
+from joingraph.operators.superstep import INLINE_MIRRORS, Plan, Program, StepLog, run_supersteps
 
 
 def connected_components(g: PropertyGraph, direction: str = "both", algorithm: str = "labels", max_steps: int = 1000, plan: Plan | None = None) -> tuple[DataFrame, list[StepLog]]:
@@ -24,7 +24,9 @@ def connected_components(g: PropertyGraph, direction: str = "both", algorithm: s
         receive={"label": F.least("label", "msg_m")},
         halt=F.col("new_label") == F.col("label"),
     )
-    state, logs = run_supersteps(g, program, max_steps, plan or Plan(maintain="delta", counts=False))
+    if plan is None:  # kept views pay once shipping costs more than writing them
+        plan = Plan(maintain="delta" if g.vertices.count() > INLINE_MIRRORS else "full", counts=False)
+    state, logs = run_supersteps(g, program, max_steps, plan)
     return state.select("id", "label"), logs
 
 

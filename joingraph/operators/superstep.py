@@ -23,6 +23,9 @@ from joingraph.recovery import Recovery, cut
 
 #: A vertex table up to this many rows may be broadcast to every task.
 BROADCAST_ROWS = 2_000_000
+#: Up to so many vertices, mirrors that both sides read stay in the step's one job and both joins
+#: reuse its exchange; beyond, they are written first, so that the exchange is planned once for sure.
+INLINE_MIRRORS = 1_000_000
 
 
 @dataclass
@@ -137,7 +140,8 @@ class _Loop:
         for side in sides:
             named = [F.col(c).alias(f"{side}_{c}") for c in self.need[side]] + [F.col("active").alias(f"{side}_active_")]
             if self.plan.ship == "multicast":
-                out = out.join(mirrors.where(f"as_{side}").select("pid", F.col("id").alias(side), *named).hint("shuffle_hash"), ["pid", side])
+                # no filter on as_src or as_dst: it would make two exchanges of one
+                out = out.join(mirrors.select("pid", F.col("id").alias(side), *named).hint("shuffle_hash"), ["pid", side])
             else:
                 table = state.select(F.col("id").alias(side), *named)
                 out = out.join(F.broadcast(table) if self.plan.ship == "broadcast" else table, side)
@@ -192,7 +196,7 @@ class _Loop:
                     # without kept mirrors an index scan needs the active ones only
                     only = F.col("active") if log.scan == "index" and self.sides == ["src"] and plan.maintain != "delta" else None
                     mirrors = self._ship(state, only, shipped if plan.counts else None)
-                    if len(self.sides) > 1 or plan.maintain == "delta":
+                    if len(self.sides) > 1 and total > INLINE_MIRRORS or plan.maintain == "delta":
                         mirrors = cut(mirrors)
                 self.mirrors = mirrors if plan.maintain == "delta" else None
             view = self._view(state, mirrors, log.scan)

@@ -286,10 +286,10 @@ query("cc_session", _SESSION)(lambda s, d: connected_components(GRAPHS["session"
 query("cc_star_session", _SESSION)(lambda s, d: connected_components(GRAPHS["session"](s, d), algorithm="star")[0])
 
 
-@query("hops_geo", f"WITH {graph_ctes('geo')} SELECT id, CASE WHEN kind = 'supplier' THEN 0 WHEN kind = 'nation' AND id IN (SELECT dst FROM geo_e WHERE edge_type = 'supplier_nation') THEN 1 WHEN kind = 'region' AND id IN (SELECT dst FROM geo_e WHERE edge_type = 'nation_region' AND src IN (SELECT dst FROM geo_e WHERE edge_type = 'supplier_nation')) THEN 2 END AS hops FROM geo_v")
+@query("hops_geo", f"WITH {graph_ctes('geo')} SELECT id, CASE WHEN kind = 'supplier' THEN 0 WHEN kind = 'nation' AND id IN (SELECT dst FROM geo_e WHERE edge_type = 'supplier_nation') THEN 1 WHEN kind = 'region' AND id IN (SELECT dst FROM geo_e WHERE edge_type = 'nation_region' AND src IN (SELECT dst FROM geo_e WHERE edge_type = 'supplier_nation')) THEN 2 ELSE -1 END AS hops FROM geo_v")
 def _hops(s, d):
     g = GRAPHS["geo"](s, d)
-    return hop_distance(g, g.vertices.where("kind = 'supplier'"))[0].select("id", F.col("hops").cast("int").alias("hops"))
+    return hop_distance(g, g.vertices.where("kind = 'supplier'"))[0].select("id", F.coalesce("hops", F.lit(-1)).cast("int").alias("hops"))
 
 
 def _lp_sql(steps: int) -> str:
