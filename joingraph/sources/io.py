@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -70,12 +71,12 @@ def save_step(state: DataFrame, path: str, step: int) -> None:
 
 def load_step(spark: SparkSession, path: str) -> tuple[DataFrame, int] | None:
     """The last complete step under `path`, or None."""
-    try:
-        steps = [int(r.path.rsplit("step=", 1)[1].split("/")[0]) for r in spark.read.format("binaryFile").option("recursiveFileLookup", "true").option("pathGlobFilter", "_SUCCESS").load(path).select("path").collect()]
-    except Exception as e:  # the folder is not there yet
-        if "PATH_NOT_FOUND" in str(e):
+    try:  # a step's files show only once its write has been committed
+        last = spark.read.parquet(path).agg(F.max("step")).first()[0]
+    except AnalysisException as e:
+        if e.getCondition() in ("PATH_NOT_FOUND", "UNABLE_TO_INFER_SCHEMA"):  # nothing is there yet
             return None
         raise
-    if not steps:
+    if last is None:
         return None
-    return spark.read.parquet(f"{path}/step={max(steps)}"), max(steps)
+    return spark.read.parquet(f"{path}/step={last}"), last

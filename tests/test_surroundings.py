@@ -9,6 +9,7 @@ from joingraph.functions import ids, web
 from joingraph.graph import PropertyGraph
 from joingraph.sources import build, io
 from joingraph.streaming import events
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 ROOT = __file__.rsplit("/tests/", 1)[0]
@@ -50,8 +51,9 @@ def run(query):
 def stream_dir(spark, small, tmp_path_factory):
     out = str(tmp_path_factory.mktemp("events"))
     e = spark.read.parquet(f"{small}/events.parquet")
+    third = e.withColumn("k", F.ntile(3).over(Window.orderBy("ts")))
     for k in range(3):
-        e.where(F.ntile(3).over(__import__("pyspark.sql", fromlist=["Window"]).Window.orderBy("ts")) == k + 1).coalesce(1).write.mode("append").parquet(out)
+        third.where(F.col("k") == k + 1).drop("k").coalesce(1).write.mode("append").parquet(out)
     return out
 
 
