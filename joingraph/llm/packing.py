@@ -49,6 +49,19 @@ def _tokenizer(path: str):
     return Tokenizer.from_file(path)
 
 
+class _Slots(dict):
+    """Numbers for keys in the order in which they are first asked for; `new` has the latest."""
+
+    def __init__(self):
+        super().__init__()
+        self.new: list[str] = []
+
+    def __missing__(self, key: str) -> int:
+        slot = self[key] = len(self)
+        self.new.append(key)
+        return slot
+
+
 class PieceEncoder:
     """Ids of texts by the tokenizer file, through the pieces between ASCII white space."""
 
@@ -56,34 +69,50 @@ class PieceEncoder:
         tokenizer = _tokenizer(path)
         self.batch = getattr(tokenizer, "encode_batch_fast", tokenizer.encode_batch)
         self.split = re.compile(PIECE).findall
+        vocabulary = tokenizer.get_vocab()
+        self.ends_word = np.zeros(max(vocabulary.values()) + 1, bool)
+        self.ends_word[[i for token, i in vocabulary.items() if token.endswith("</w>")]] = True
         self._clear()
 
     def _clear(self) -> None:
-        self.index: dict[str, int] = {}
-        self.lower: dict[str, int] = {}
+        self.slots = _Slots()  # of pieces as they stand
+        self.lower: dict[str, int] = {}  # slot of a piece with these letters
         self.ids, self.start, self.length = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64)
 
+    def _encode_new(self, closing: int) -> None:
+        new, self.slots.new = self.slots.new, []
+        keys = [w.lower() if LETTERS.fullmatch(w) else w for w in new]
+        first = len(self.length)
+        unseen = sorted(set(keys).difference(self.lower), key=lambda w: LETTERS.fullmatch(w) is None)
+        plain = sum(LETTERS.fullmatch(w) is not None for w in unseen)
+        # a word of letters has one word end, so such words are encoded in one text and parted there
+        ids = np.array(self.batch([" ".join(unseen[:plain])], add_special_tokens=False)[0].ids, np.uint32)
+        upto = np.flatnonzero(self.ends_word[ids]) + 1
+        if len(upto) != plain:
+            ids, upto, plain = ids[:0], upto[:0], 0
+        coded = [e.ids for e in self.batch(unseen[plain:], add_special_tokens=False)] if len(unseen) > plain else []
+        if "" in unseen:  # the piece that closes a text
+            coded[unseen.index("") - plain] = [closing]
+        size = np.concatenate([np.diff(upto, prepend=0), np.fromiter(map(len, coded), np.int64, len(coded))]).astype(np.int64)
+        at = dict(zip(unseen, range(len(unseen)), strict=True))
+        own_start = np.append(len(self.ids) + np.cumsum(size) - size, self.start)
+        own_size = np.append(size, self.length)
+        pick = np.fromiter((at[k] if k in at else len(unseen) + self.lower[k] for k in keys), np.int64, len(keys))
+        for k, w in enumerate(keys):
+            self.lower.setdefault(w, first + k)
+        self.ids = np.concatenate([self.ids, ids, np.fromiter(chain.from_iterable(coded), np.uint32)])
+        self.start, self.length = np.append(self.start, own_start[pick]), np.append(self.length, own_size[pick])
+
     def __call__(self, texts: list[str], closing: int) -> tuple[np.ndarray, np.ndarray]:
         """Flat ids with the closing id after each text, and the bounds of each."""
-        found = [self.split(t) for t in texts]
-        if len(self.index) > CACHED_PIECES:
+        if len(self.slots) > CACHED_PIECES:
             self._clear()
-        if not self.index:  # slot 0 closes a text
-            self.index, self.ids, self.start, self.length = {"": 0}, np.array([closing], np.uint32), np.zeros(1, np.int64), np.ones(1, np.int64)
-        new = set(chain.from_iterable(found)).difference(self.index)
-        plain = {w: w.lower() if LETTERS.fullmatch(w) else w for w in new}
-        unseen = list(set(plain.values()).difference(self.lower))
-        if unseen:
-            coded = [e.ids for e in self.batch(unseen, add_special_tokens=False)]
-            size = np.fromiter(map(len, coded), np.int64, len(coded))
-            self.lower.update(zip(unseen, range(len(self.length), len(self.length) + len(unseen)), strict=True))
-            self.start = np.concatenate([self.start, len(self.ids) + np.cumsum(size) - size])
-            self.ids = np.concatenate([self.ids, np.fromiter(chain.from_iterable(coded), np.uint32, int(size.sum()))])
-            self.length = np.concatenate([self.length, size])
-        self.index.update(zip(plain, map(self.lower.__getitem__, plain.values()), strict=True))
+        found = [self.split(t) for t in texts]
         for f in found:
             f.append("")
-        at = np.fromiter(map(self.index.__getitem__, chain.from_iterable(found)), np.int64, sum(map(len, found)))
+        at = np.fromiter(map(self.slots.__getitem__, chain.from_iterable(found)), np.int64, sum(map(len, found)))
+        if self.slots.new:
+            self._encode_new(closing)
         size = self.length[at]
         upto = np.concatenate([[0], np.cumsum(size)])
         rows = np.concatenate([[0], np.cumsum([len(f) for f in found])]).astype(np.int64)
