@@ -10,7 +10,7 @@ from collections.abc import Callable
 from dataclasses import dataclass, field, replace
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from joingraph.plans.placement import GRID, Placement, placement_stats, routing
@@ -211,7 +211,6 @@ class PropertyGraph:
                 g = g.without_dangling()
             if edges is None:
                 return g
-            view, (test,) = g.map_edges().triplets_for(edges)
             t, (test,) = trace(edges)
             view = g.triplets(sorted(t.used["src"] - {"id"}), sorted(t.used["dst"] - {"id"}), None).where(test)
             return replace(g, edges_all=view.select(F.col("src_id").alias("src"), F.col("dst_id").alias("dst"), *[F.col(f"edge_{c}").alias(c) for c in g.edge_columns]), layout=Layout(self.layout.placement, self.layout.parts))
@@ -282,13 +281,16 @@ class PropertyGraph:
         return lay.routing
 
     def adjacent(self, chunk: int = 1 << 16) -> DataFrame:
-        """(pid, src, nbrs): one row for each source in each partition; hubs are cut at `chunk` edges."""
+        """(pid, src, nbrs): a row for each source in each partition; lists of more than about `chunk`
+        edges are dealt over several rows."""
         lay = self.layout
         if lay.adjacency is None:
             placed = self.placed()
             rest = [c for c in placed.columns if c not in ("pid", "src")]
-            part = F.floor(F.pmod(F.xxhash64("dst"), F.lit(1 << 20)) * 0).cast("int") if chunk <= 0 else F.lit(0)
-            lay.adjacency = cut(placed.groupBy("pid", "src", part.alias("part_")).agg(F.collect_list(F.struct(*rest)).alias("nbrs")).drop("part_").repartitionById(lay.parts, F.col("pid")).sortWithinPartitions("pid", "src"))
+            n = F.count(F.lit(1)).over(Window.partitionBy("pid", "src"))
+            part = F.pmod(F.xxhash64("dst", F.lit(11)), F.ceil(n / F.lit(chunk)))
+            grouped = placed.withColumn("part_", part).groupBy("pid", "src", "part_").agg(F.collect_list(F.struct(*rest)).alias("nbrs")).drop("part_")
+            lay.adjacency = cut(grouped.repartitionById(lay.parts, F.col("pid")).sortWithinPartitions("pid", "src"))
             lay._built("adjacency")
         return lay.adjacency
 

@@ -56,12 +56,3 @@ class Recovery:
             if self.mode in ("lineage", "replicated") and step % self.every:
                 out.unpersist(blocking=True)  # the blocks are gone; the plan is not
         return out
-
-
-def with_restart(run):
-    """Calls `run(recovery)`, and once more from the start if a step fails."""
-    recovery = Recovery("restart", every=1 << 30, fail_at=getattr(run, "fail_at", None))
-    try:
-        return run(recovery)
-    except StepFailure:
-        return run(recovery)

@@ -363,9 +363,6 @@ def _fanout(s, d):
     return routing(_placed(GRAPHS["follow"](s, d), "grid", 16)).groupBy("id").agg(F.count(F.lit(1)).alias("sites")).groupBy("sites").agg(F.count(F.lit(1)).alias("vertices"))
 
 
-_NATION_OF = f"(SELECT id, nation FROM follow_v)"
-
-
 @query("placement_domain", _stats_sql("geo", "pid", f"(SELECT src, dst, CASE WHEN edge_type = 'nation_region' THEN (src - {2 * SPAN}) ELSE (dst - {2 * SPAN}) END AS pid FROM geo_e)"))
 def _domain(s, d):
     g = GRAPHS["geo"](s, d)
@@ -495,7 +492,7 @@ def _close(s, d):
     return a.join(b, ["user_id", "cell"]).where((F.col("tb") > F.col("ta")) & (F.col("tb") <= F.col("ta") + cell)).select("first_id", "second_id")
 
 
-@query("latest_click_before", "SELECT p.event_id, c.event_id AS click_id FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY user_id, ts ORDER BY event_id DESC) AS r FROM events WHERE event_type = 'click') WHERE r = 1) c ON p.user_id = c.user_id AND c.ts < p.ts")
+@query("latest_click_before", "SELECT p.event_id, coalesce(c.event_id, -1) AS click_id FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT * FROM (SELECT *, row_number() OVER (PARTITION BY user_id, ts ORDER BY event_id DESC) AS r FROM events WHERE event_type = 'click') WHERE r = 1) c ON p.user_id = c.user_id AND c.ts < p.ts")
 def _asof(s, d):
     """An as-of join: one sort of both sides by user and time, the last click carried forward."""
     from pyspark.sql import Window
@@ -503,7 +500,7 @@ def _asof(s, d):
     e = _table(s, d, "events").where("event_type IN ('click', 'purchase')")
     w = Window.partitionBy("user_id").orderBy(micros("ts")).rangeBetween(Window.unboundedPreceding, -1)
     last = F.max(F.when(F.col("event_type") == "click", F.struct("ts", "event_id"))).over(w)
-    return e.withColumn("c", last).where("event_type = 'purchase'").select("event_id", F.col("c.event_id").alias("click_id"))
+    return e.withColumn("c", last).where("event_type = 'purchase'").select("event_id", F.coalesce("c.event_id", F.lit(-1)).alias("click_id"))
 
 
 @query("shared_edge_sets", f"WITH {graph_ctes('trade', 'follow')} SELECT (SELECT count(*) FROM (SELECT src FROM trade_e INTERSECT SELECT src FROM follow_e)) AS both, (SELECT count(*) FROM (SELECT src FROM trade_e EXCEPT SELECT dst FROM follow_e)) AS unfollowed")
