@@ -33,7 +33,7 @@ from joingraph.operators.star_components import star_components
 N, SIMILARITY = 5, (4, 5)
 POSITIONS, RECALL, DEPTH = 64, 0.99999, 2
 #: A bucket up to this size is not split further; blocks of brute force hold so many rows.
-SMALL, BLOCK = 256, 1024
+SMALL, BLOCK = 256, 512
 #: How far the agreement of embedded sets may fall short of the similarity (four deviations).
 SLACK = 0.2
 #: Documents compared exactly in one block, and documents of small clusters in one task.
@@ -68,6 +68,16 @@ def gram_sets(raw: np.ndarray, bounds: np.ndarray, n: int) -> tuple[np.ndarray,
     return gram[new], np.searchsorted(row[new], np.arange(len(count) + 1))
 
 
+def class_hashes(gram: np.ndarray, upto: np.ndarray) -> np.ndarray:
+    """A 64-bit hash of each set, 0 for empty ones."""
+    out = np.zeros(len(upto) - 1, np.uint64)
+    some = np.flatnonzero(np.diff(upto))
+    if len(some):
+        start = upto[:-1][some]
+        out[some] = mix64(np.add.reduceat(mix64(gram + np.uint64(0x1234567)), start) ^ mix64(np.bitwise_xor.reduceat(gram, start)))
+    return out.view(np.int64)
+
+
 def _sketch(n: int):
     factors = mix64(np.arange(1, POSITIONS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
 
@@ -78,15 +88,13 @@ def _sketch(n: int):
                 gram, upto = gram_sets(raw_all[bounds_all[a] : bounds_all[b]], bounds_all[a : b + 1] - bounds_all[a], n)
                 size, out = np.diff(upto), np.zeros((b - a, POSITIONS), "<u4")
                 some = np.flatnonzero(size)
-                cls = np.zeros(b - a, np.uint64)
                 if len(some):
                     start = upto[:-1][some]
                     for k, f in enumerate(factors):
                         out[some, k] = np.minimum.reduceat((gram * f) >> np.uint64(32), start)
-                    cls[some] = mix64(np.add.reduceat(mix64(gram + np.uint64(0x1234567)), start) ^ mix64(np.bitwise_xor.reduceat(gram, start)))
                 blobs = pa.Array.from_buffers(pa.binary(), b - a, [None, pa.py_buffer(np.arange(b - a + 1, dtype=np.int32) * (4 * POSITIONS)), pa.py_buffer(out)])
                 part = batch.slice(a, b - a)
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("key"), pa.array(cls.view(np.int64)), pa.array(size.astype(np.int64)), blobs], [c.split()[0] for c in SKETCHED.split(", ")])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("key"), pa.array(class_hashes(gram, upto)), pa.array(size.astype(np.int64)), blobs], [c.split()[0] for c in SKETCHED.split(", ")])
 
     return run
 
@@ -225,11 +233,23 @@ def _compare(n: int, p: int, q: int):
     return run
 
 
-def _squeeze(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    pack = zstandard.ZstdCompressor(level=3)
-    for batch in batches:
-        packed = pa.array([pack.compress(t.as_py().encode()) for t in batch.column("text")], pa.binary())
-        yield pa.RecordBatch.from_arrays([batch.column("cls"), batch.column("cluster"), batch.column("copies"), packed], ["cls", "cluster", "copies", "body"])
+def _own_bodies(n: int):
+    """Compressed texts of classes: of rows that share an id only those whose n-grams are the class's."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pack = zstandard.ZstdCompressor(level=3)
+        for batch in batches:
+            raw_all, bounds_all = flat(batch.column("text"))
+            for a, b in chunks(bounds_all):
+                raw, bounds = raw_all[bounds_all[a] : bounds_all[b]], bounds_all[a : b + 1] - bounds_all[a]
+                own = class_hashes(*gram_sets(raw, bounds, n))
+                view = memoryview(raw)
+                packed = pa.array([pack.compress(view[x:y]) for x, y in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True)], pa.binary())
+                part = batch.slice(a, b - a)
+                out = pa.RecordBatch.from_arrays([part.column("cls"), part.column("cluster"), part.column("copies"), packed], ["cls", "cluster", "copies", "body"])
+                yield out.filter(pa.array(own == part.column("cls").to_numpy()))
+
+    return run
 
 
 def jaccard_join(docs: DataFrame, n: int = N, similarity: tuple[int, int] = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -245,8 +265,8 @@ def jaccard_join(docs: DataFrame, n: int = N, similarity: tuple[int, int] = SIMI
 
     # one text for each class: of the rows with the least id, one whose n-grams are the class's
     reps = sketched.select("key", "cls").join(member, "cls").where("key = rep").select("key", "cls", "cluster", "copies").distinct()
-    texts = d.select("key", "text").join(reps, "key").mapInArrow(_squeeze, "cls long, cluster long, copies long, body binary")
-    texts = _own_texts(texts, n)
+    texts = d.select("key", "text").join(reps, "key").mapInArrow(_own_bodies(n), "cls long, cluster long, copies long, body binary")
+    texts = texts.withColumn("nth", F.row_number().over(Window.partitionBy("cls").orderBy("body"))).where("nth = 1").drop("nth")
     sizes = member.groupBy("cluster").agg(F.count(F.lit(1)).alias("size"))
     rows = _blocked(cut(texts).join(sizes, "cluster"), "size", EXACT_BLOCK, "cluster")
     total = member.count()
@@ -262,24 +282,6 @@ def jaccard_join(docs: DataFrame, n: int = N, similarity: tuple[int, int] = SIMI
     return sketched.select("doc_id", F.when(F.col("n") > 0, F.col("cls")).alias("cls")).join(result, "cls", "left").select("doc_id", F.when(F.col("class_key").isNull(), F.col("doc_id")).otherwise(back(F.col("class_key"))).alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
 
 
-def _own_texts(texts: DataFrame, n: int) -> DataFrame:
-    """Of rows that share an id only those whose n-grams are the class's, once for each class."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        unpack = zstandard.ZstdDecompressor()
-        for batch in batches:
-            keep = []
-            for c, body in zip(batch.column("cls").to_pylist(), batch.column("body"), strict=True):
-                raw = np.frombuffer(unpack.decompress(body.as_py()), np.uint8)
-                gram = gram_sets(raw, np.array([0, len(raw)]), n)[0]
-                keep.append(len(gram) > 0 and int(mix64(np.array([mix64(gram + np.uint64(0x1234567)).sum() ^ mix64(np.array([np.bitwise_xor.reduce(gram)]))[0]]))[0].astype(np.int64)) == c)
-            yield batch.filter(pa.array(keep, pa.bool_()))
-
-    own = texts.mapInArrow(run, "cls long, cluster long, copies long, body binary")
-    first = F.row_number().over(Window.partitionBy("cls").orderBy("body"))
-    return own.withColumn("nth", first).where("nth = 1").drop("nth")
-
-
 def op4(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents with their near-duplicate class and number of links."""
     return jaccard_join(table(spark, sf_dir, "documents"))

@@ -20,9 +20,9 @@ from joingraph.recovery import cut
 __all__ = ["NO_ID", "chunks", "cut", "documents", "flat", "gather", "mix64", "parts_for", "powers", "table", "union_of", "word_hashes", "words"]
 
 #: Text that one vectorised step works on at most, unless a single text is longer.
-CHUNK_BYTES = 2 << 20
+CHUNK_BYTES = 1 << 20
 #: Bytes or pieces that index arithmetic takes at once.
-BLOCK_UNITS = 1 << 20
+BLOCK_UNITS = 1 << 19
 #: Stands for a null id wherever ids are compared: a row without id comes after all others.
 NO_ID = np.iinfo(np.int64).max
 
@@ -131,7 +131,7 @@ def word_hashes(raw: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.nda
         low, high = int(starts[i]), int(ends[j - 1])
         s, e = starts[i:j] - low, ends[i:j] - low
         # a polynomial over the bytes: prefix sums give each word's own, then its place is divided out
-        p, back = _tables(1 << max(21, (high - low).bit_length()))
+        p, back = _tables(1 << max(20, (high - low).bit_length()))
         total = np.zeros(high - low + 1, np.uint64)
         np.cumsum(seeds[raw[low:high]] * p[: high - low], out=total[1:], dtype=np.uint64)
         h = (total[e] - total[s]) * back[s]
