@@ -146,6 +146,33 @@ def test_secrets(spark):
     assert secret_scan.scan(docs(spark).limit(0)).count() == 0
 
 
+def test_spaced_assignments(spark):
+    hexa = "9233a8ecf7c5b09fe5949719b6b82bc439e9329b"
+    rows = [(1, f'my token = "{hexa}"'), (2, f'commit = "{hexa}"'), (3, f"TOKEN : '{hexa.upper()}'!!")]
+    got = {r.doc_id: (r.before, r.is_secret) for r in secret_scan.scan(docs(spark, rows)).collect()}
+    assert got == {1: ("token", True), 2: ("commit", False), 3: ("TOKEN", True)}
+    # all 40-hex values of the given documents stand after a name and a sign
+    given = table(spark, "/root/testdata/sf0.1", "documents").where("text rlike '(?i)token = .[0-9a-f]{40}'")
+    found = [r.is_secret for r in secret_scan.scan(given).where("value rlike '^[0-9A-Fa-f]{40}$'").collect()]
+    assert len(found) == 166 and all(found)
+
+
+def test_secrets_of_any_length_and_alphabet(spark):
+    rows = [
+        (1, "set password=Tr0ub4dor&3 here", "set password=[SECRET] here"),
+        (2, "secret=correcthorsebatterystaple", "secret=[SECRET]"),
+        (3, "the password is hunter2 ok hunter2", "the password is [SECRET] ok hunter2"),
+        (4, 'password = "correct horse  battery staple", the horse', 'password = "[SECRET]", the horse'),
+        (5, "a secret of the garden and a passage to the token that was", "a secret of the garden and a passage to the token that was"),
+        (6, "internationalization of  authentication_services", "internationalization of  authentication_services"),
+        (7, "password=s4&x token=s4&y api key = s4&z", "password=[SECRET] token=[SECRET] api key = [SECRET]"),
+    ]
+    out = secret_scan.mask_secrets(docs(spark, [(i, t) for i, t, _ in rows])).collect()
+    assert {r.doc_id: r.text for r in out} == {i: t for i, _, t in rows}
+    short = {r.value for r in secret_scan.scan(docs(spark, [(1, "password=a")])).collect()}
+    assert short == {"a"}
+
+
 def test_forest_on_held_out_findings(spark):
     rows = secret_scan.labelled_findings(spark, 6000)
     model = secret_scan.train(rows.limit(3000))
