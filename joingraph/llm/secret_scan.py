@@ -121,6 +121,7 @@ def labelled_findings(spark: SparkSession, rows: int = FINDINGS) -> DataFrame:
         lambda: bare(plain(40), pick(["secret", "token:", "password", "Bearer", "api_key"])),
         lambda: bare("sk_live_" + plain(24), common()),
         lambda: bare(hexa(32), pick(["secret", "token:", "password:", "api-key"])),
+        lambda: bare(digits(16), common()),
         lambda: told(name(), hexa(18)),
         lambda: told(name(), hexa(32)),
         lambda: told(name(), hexa(40)),
