@@ -2,10 +2,9 @@
 
 The lines with a word of each document are hashed.  In every window of RUN lines side by side the
 least hash (the later one among equals) is the fingerprint, so every repeated run of RUN lines or
-more shares one.  Positions of fingerprints are joined through the groups that hold two or more;
-only there are matches extended: each window over the fingerprint, to the left and to the right, is
-looked up by the hash of its lines, and windows that an earlier position (document id, then line)
-holds too are joined into maximal runs.  Those later runs go; the first one stays, other lines and
+more shares one.  Fingerprints held by one place only drop their windows early; all
+windows left are grouped by the hash of their lines, and those that an earlier position (document
+id, then line) holds too are joined into maximal runs.  Those later runs go; the first one stays, other lines and
 blank ones stay too.
 
 Groups are reduced to their least position on the map side before they are shuffled, so a line in a
