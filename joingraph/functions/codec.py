@@ -23,12 +23,17 @@ def varint_size_sql(x: str) -> str:
     return "(1 + " + " + ".join(f"CASE WHEN {x} >= {1 << (7 * k)} THEN 1 ELSE 0 END" for k in range(1, 9)) + ")"
 
 
-def encode(values: np.ndarray) -> bytes:
-    """The values one after the other; all of a length are written at once."""
+def sizes(values: np.ndarray) -> np.ndarray:
     v = values.astype(np.uint64)
     size = np.ones(len(v), np.int64)
     for k in range(1, 10):
         size += v >> np.uint64(7 * k) > 0
+    return size
+
+
+def encode(values: np.ndarray) -> bytes:
+    """The values one after the other; all of a length are written at once."""
+    v, size = values.astype(np.uint64), sizes(values)
     out = np.zeros(int(size.sum()), np.uint8)
     start = np.cumsum(size) - size
     for k in range(int(size.max(initial=0))):
@@ -49,12 +54,14 @@ def decode(data: bytes) -> np.ndarray:
 
 @F.pandas_udf(BinaryType())
 def varint_encode(x: pd.Series) -> pd.Series:
-    return pd.Series([encode(np.array([v], np.int64)) for v in x])
+    values = x.to_numpy(np.int64)
+    data, upto = encode(values), np.cumsum(sizes(values)).tolist()
+    return pd.Series([data[a:b] for a, b in zip([0, *upto[:-1]], upto, strict=True)])
 
 
 @F.pandas_udf(LongType())
 def varint_decode(x: pd.Series) -> pd.Series:
-    return pd.Series([int(decode(v)[0]) for v in x], dtype="int64")
+    return pd.Series(decode(b"".join(x)).astype(np.int64))
 
 
 def block_sizes(df: DataFrame, key: str, columns: list[str]) -> DataFrame:

@@ -15,14 +15,22 @@ from pyspark.sql import functions as F
 
 from joingraph.plans.placement import GRID, Placement, placement_stats, routing
 from joingraph.plans.refs import Expression, trace
-from joingraph.plans.session import parts_for
-from joingraph.recovery import cut
+from joingraph.plans.session import loop_settings, parts_for
+from joingraph.recovery import cut, shared_folder
 
 
 class GraphError(ValueError):
     """A vertex or edge table breaks a promise; the message holds counts and samples."""
 
 
+@dataclass(frozen=True)
+class Slices:
+    """Adjacency rows as files, one folder for each range of ids; `bounds` has (slice, low, high)."""
+
+    path: str
+    bounds: DataFrame
+
+
 @dataclass
 class Layout:
     """How one edge table lies: shared by every graph that uses it."""
@@ -31,8 +39,12 @@ class Layout:
     parts: int | None = None
     placed: DataFrame | None = None
     routing: DataFrame | None = None
-    adjacency: DataFrame | None = None
+    adjacency: dict[str, DataFrame] = field(default_factory=dict)
+    slices: dict[str, Slices] = field(default_factory=dict)
     builds: dict[str, int] = field(default_factory=dict)
+    #: A masked graph's layout: the graph that it restricts, and what marks that graph's placed edges.
+    base: PropertyGraph | None = None
+    mark: Callable[[DataFrame, DataFrame], DataFrame] | None = None
 
     def _built(self, what: str) -> None:
         self.builds[what] = self.builds.get(what, 0) + 1
@@ -153,8 +165,10 @@ class PropertyGraph:
         """(id, neighbors): sorted neighbour ids, one entry for each edge; with `cap` only the least so many."""
         pairs = {"out": self.edges.select(F.col("src").alias("id"), F.col("dst").alias("n")), "in": self.edges.select(F.col("dst").alias("id"), F.col("src").alias("n"))}
         rows = pairs["out"].unionByName(pairs["in"]) if direction == "both" else pairs[direction]
-        out = F.array_sort(F.collect_list("n"))
-        return rows.groupBy("id").agg((F.slice(out, 1, cap) if cap else out).alias("neighbors"))
+        if cap:  # the least so many are kept on the map side, before a hub's rows meet
+            place = F.row_number().over(Window.partitionBy("id").orderBy("n"))
+            rows = rows.withColumn("place_", place).where(F.col("place_") <= cap).drop("place_")
+        return rows.groupBy("id").agg(F.array_sort(F.collect_list("n")).alias("neighbors"))
 
     # -- structure ------------------------------------------------------------------------------
 
@@ -201,8 +215,9 @@ class PropertyGraph:
     def subgraph(self, vertices: Column | None = None, edges: Expression | None = None, restrict: str = "rebuild") -> PropertyGraph:
         """Vertices that fulfil a predicate, and edges between them that fulfil a triplet predicate.
 
-        mask keeps both tables and their layout and only marks what is visible; rebuild writes
-        plans of the smaller tables.
+        mask keeps both tables and marks what is visible; its layout is the graph's own, whose placed
+        edges are marked where they lie and whose routing serves both.  rebuild writes plans of the
+        smaller tables.
         """
         keep = F.lit(True) if vertices is None else F.coalesce(vertices, F.lit(False))
         if restrict == "rebuild":
@@ -217,15 +232,27 @@ class PropertyGraph:
         seen = F.col("visible") if "visible" in self.vertices_all.columns else F.lit(True)
         marked = self.vertices_all.withColumn("visible", seen & keep)
         t, (test,) = trace(edges)
-        need = lambda side: sorted(t.used[side] - {"id"})
-        e = self.edges_all
-        e = e if "visible" in e.columns else e.withColumn("visible", F.lit(True))
-        own = {c: F.col(c) for c in e.columns}
-        for side in ("src", "dst"):
-            e = e.join(marked.select(F.col("id").alias(side), F.col("visible").alias(f"{side}_visible_"), *[F.col(c).alias(f"{side}_{c}") for c in need(side)]), side)
-        e = e.withColumns({f"edge_{c}": F.col(c) for c in t.used["edge"]} | {"src_id": F.col("src"), "dst_id": F.col("dst")})
-        ok = F.col("visible") & F.col("src_visible_") & F.col("dst_visible_") & (F.lit(True) if test is None else F.coalesce(test, F.lit(False)))
-        return replace(self, vertices_all=marked, edges_all=e.withColumn("visible", ok).select(*own))
+        need = {side: sorted(t.used[side] - {"id"}) for side in ("src", "dst")}
+        table = marked.select("id", "visible", *sorted(set(need["src"]) | set(need["dst"])))
+
+        def seen_edges(e: DataFrame, ends: DataFrame, at: list[str]) -> DataFrame:
+            """`e` with its column visible; `ends` holds the vertices, by id or by (pid, id)."""
+            e = e if "visible" in e.columns else e.withColumn("visible", F.lit(True))
+            own = [F.col(c) for c in e.columns if c != "visible"]
+            for side in ("src", "dst"):
+                named = [F.col("visible").alias(f"{side}_visible_"), *[F.col(c).alias(f"{side}_{c}") for c in need[side]]]
+                other = ends.select(*at, F.col("id").alias(side), *named)
+                e = e.join(other.hint("shuffle_hash") if at else other, [*at, side])
+            e = e.withColumns({f"edge_{c}": F.col(c) for c in t.used["edge"]} | {"src_id": F.col("src"), "dst_id": F.col("dst")})
+            ok = F.col("visible") & F.col("src_visible_") & F.col("dst_visible_") & (F.lit(True) if test is None else F.coalesce(test, F.lit(False)))
+            return e.select(*own, ok.alias("visible"))
+
+        def placed_edges(placed: DataFrame, routed: DataFrame) -> DataFrame:
+            mirrors = table.join(routed, "id").repartitionById(self.layout.parts or 1, F.col("pid"))
+            return seen_edges(placed, mirrors, ["pid"]).where("visible").drop("visible")
+
+        layout = Layout(self.layout.placement, self.layout.parts, base=self, mark=placed_edges)
+        return replace(self, vertices_all=marked, edges_all=seen_edges(self.edges_all, table, []), layout=layout)
 
     def reindex(self, threshold: float = 0.5) -> PropertyGraph:
         """The graph without its invisible rows, if the visible share of edges is below `threshold`."""
@@ -244,6 +271,8 @@ class PropertyGraph:
 
         lay = self.layout
         turned = Layout(lay.placement, lay.parts, swap(lay.placed, "src", "dst"), swap(lay.routing, "as_src", "as_dst"))
+        if lay.base is not None:  # a masked graph's layout is marked anew from its edges
+            turned = Layout(lay.placement, lay.parts)
         return PropertyGraph(self.vertices_all, swap(self.edges_all, "src", "dst"), turned)
 
     def with_vertices(self, vertices: DataFrame) -> PropertyGraph:
@@ -264,7 +293,13 @@ class PropertyGraph:
     def placed(self) -> DataFrame:
         """Edges with pid, partitioned by it and sorted by source; written once for each layout."""
         lay = self.layout
-        if lay.placed is None:
+        if lay.placed is None and lay.base is not None and lay.mark is not None:
+            placed, routed = lay.base.placed(), lay.base.routed()
+            lay.parts = lay.base.layout.parts
+            with loop_settings(self.spark, lay.parts or 1):
+                lay.placed = cut(lay.mark(placed, routed))
+            lay._built("marked")
+        elif lay.placed is None:
             edges = cut(self.edges)  # counted and placed from one copy
             lay.parts = lay.parts or parts_for(self.spark, edges.count())
             with_pid = edges.withColumn("pid", F.pmod(lay.placement.pid(lay.parts), F.lit(lay.parts)).cast("int"))
@@ -274,25 +309,42 @@ class PropertyGraph:
 
     def routed(self) -> DataFrame:
         lay = self.layout
+        if lay.base is not None:
+            return lay.base.routed()
         if lay.routing is None:
             placed = self.placed()
             lay.routing = cut(routing(placed).repartition(lay.parts, "id").sortWithinPartitions("id"))
             lay._built("routing")
         return lay.routing
 
-    def adjacent(self, chunk: int = 1 << 16) -> DataFrame:
-        """(pid, src, nbrs): a row for each source in each partition; lists of more than about `chunk`
-        edges are dealt over several rows."""
+    def adjacent(self, side: str = "src", chunk: int = 1 << 16) -> DataFrame:
+        """(pid, side, nbrs): a row for each id of that side in each partition, where the edges lie;
+        lists of more than about `chunk` edges are dealt over several rows."""
         lay = self.layout
-        if lay.adjacency is None:
+        if side not in lay.adjacency:
             placed = self.placed()
-            rest = [c for c in placed.columns if c not in ("pid", "src")]
-            n = F.count(F.lit(1)).over(Window.partitionBy("pid", "src"))
-            part = F.pmod(F.xxhash64("dst", F.lit(11)), F.ceil(n / F.lit(chunk)))
-            grouped = placed.withColumn("part_", part).groupBy("pid", "src", "part_").agg(F.collect_list(F.struct(*rest)).alias("nbrs")).drop("part_")
-            lay.adjacency = cut(grouped.repartitionById(lay.parts, F.col("pid")).sortWithinPartitions("pid", "src"))
+            rest = [c for c in placed.columns if c not in ("pid", side)]
+            n = F.count(F.lit(1)).over(Window.partitionBy("pid", side))
+            part = F.pmod(F.xxhash64("src" if side == "dst" else "dst", F.lit(11)), F.ceil(n / F.lit(chunk)))
+            grouped = placed.withColumn("part_", part).groupBy("pid", side, "part_").agg(F.collect_list(F.struct(*rest)).alias("nbrs")).drop("part_")
+            lay.adjacency[side] = cut(grouped.repartitionById(lay.parts, F.col("pid")).sortWithinPartitions("pid", side))
             lay._built("adjacency")
-        return lay.adjacency
+        return lay.adjacency[side]
+
+    def sliced(self, side: str = "src", slices: int = 64) -> Slices:
+        """The rows of adjacent() in files by range of their ids, so that a scan opens only the ranges
+        that hold an active vertex."""
+        lay = self.layout
+        if side not in lay.slices:
+            rows = self.adjacent(side).select(side, "nbrs")
+            dealt = rows.repartitionByRange(slices, side).withColumn("slice", F.spark_partition_id())
+            path = shared_folder(self.spark, "slices")
+            dealt.sortWithinPartitions(side).write.partitionBy("slice").parquet(path)
+            found = self.spark.read.schema(f"{side} long, nbrs {rows.schema['nbrs'].dataType.simpleString()}, slice int").parquet(path)
+            bounds = cut(found.groupBy("slice").agg(F.min(side).alias("low"), F.max(side).alias("high")))
+            lay.slices[side] = Slices(path, bounds)
+            lay._built("slices")
+        return lay.slices[side]
 
     def stats(self) -> DataFrame:
         return placement_stats(self.placed())

@@ -1,10 +1,16 @@
 """The vertex-program loop: ship, map, reduce, receive, until all have halted.
 
 One step moves two things: vertex attributes to the edge partitions that hold the vertex (mirrors,
-by the routing table), and partly reduced messages back.  Edges never move.  Four switches choose
-the physical form of a step without changing its result: `eliminate` (join only the sides that the
+by the routing table), and partly reduced messages back.  Edges never move.  Switches choose the
+physical form of a step without changing its result: `eliminate` (join only the sides that the
 message reads), `maintain` (ship all attributes, or only changed ones into kept mirrors), `scan`
-(all edges, or the adjacency of active vertices), `ship` (multicast, broadcast or plain join).
+(all edges, or the lists of active vertices: by source for messages down, by target for messages
+up), `ship` (multicast, broadcast or plain join), `materialize` (mirrors, whole triplets or
+nothing is written before the scan), `reuse` (the edge layout is built once, or in each step).
+
+An index scan has two forms.  Where the edges lie, lists of inactive vertices are passed over.  Once
+few vertices are active, lists are read from files by range of ids, and ranges without an active
+vertex are not opened; then edges of active vertices do move.
 """
 
 from __future__ import annotations
@@ -12,6 +18,7 @@ from __future__ import annotations
 import time
 from collections.abc import Callable
 from dataclasses import dataclass, field
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
@@ -26,6 +33,8 @@ BROADCAST_ROWS = 2_000_000
 #: Up to so many vertices, mirrors that both sides read stay in the step's one job and both joins
 #: reuse its exchange; beyond, they are written first, so that the exchange is planned once for sure.
 INLINE_MIRRORS = 1_000_000
+#: An index scan goes by files once the active share of the vertices is below this.
+SPARSE = 0.05
 
 
 @dataclass
@@ -38,6 +47,8 @@ class StepLog:
     mirrors_shipped: int = 0
     messages: int = 0
     edges_scanned: int = 0
+    rows_read: int = 0
+    builds: int = 0
     max_delta: float | None = None
     seconds: float = 0.0
 
@@ -55,6 +66,9 @@ class Plan:
     scan: str = "seq"
     threshold: float = 0.8
     ship: str = "multicast"
+    materialize: str = "mirrors"
+    reuse: bool = True
+    sparse: float = SPARSE
     cut_every: int = 1
     counts: bool = True
     recovery: Recovery | None = None
@@ -109,12 +123,18 @@ class _Loop:
         self.sides = [s for s in ("src", "dst") if self.need[s] or s in self.active_sides]
         self.columns = sorted(set(self.need["src"]) | set(self.need["dst"]))
         self.mirrors: DataFrame | None = None
+        self.index_sides = [s for s, e in (("src", self.down), ("dst", self.up)) if e is not None]
         if plan.ship == "broadcast" and g.vertices.count() > BROADCAST_ROWS:
-            plan.ship = "multicast"
-        with loop_settings(g.spark, self.parts):
-            self.routing = g.routed() if self.sides and plan.ship == "multicast" else None
-            if plan.scan != "seq":
-                g.adjacent()
+            raise ValueError(f"more than {BROADCAST_ROWS} vertices are not broadcast")
+        self._lay_out()
+
+    def _lay_out(self) -> None:
+        with loop_settings(self.g.spark, self.parts):
+            self.edges = self.g.placed()
+            self.routing = self.g.routed() if self.sides and self.plan.ship == "multicast" else None
+            if self.plan.scan != "seq" and self.plan.ship == "multicast" and not self.p.all_send:
+                for side in self.index_sides:
+                    self.g.adjacent(side)
 
     # -- one step -------------------------------------------------------------------------------
 
@@ -129,34 +149,60 @@ class _Loop:
             sent = sent.observe(counted, F.count(F.lit(1)).alias("n"))
         return sent.repartitionById(self.parts, F.col("pid"))
 
-    def _view(self, state: DataFrame, mirrors: DataFrame | None, scan: str) -> DataFrame:
-        """Triplets of the edges to scan, with src_*, dst_* and edge_* columns."""
-        if scan == "index":
-            live = mirrors.where("as_src AND active").select("pid", F.col("id").alias("src"), *[F.col(c).alias(f"src_{c}") for c in self.need["src"]], F.col("active").alias("src_active_"))
-            out = self.g.adjacent().join(live.hint("shuffle_hash"), ["pid", "src"]).select("pid", "src", *[c for c in live.columns if c not in ("pid", "src")], F.inline("nbrs"))
-            sides = [s for s in self.sides if s != "src"]
+    def _named(self, side: str) -> list[Column]:
+        return [F.col(c).alias(f"{side}_{c}") for c in self.need[side]] + [F.col("active").alias(f"{side}_active_")]
+
+    def _views(self, state: DataFrame, mirrors: DataFrame | None, scan: str, reads: list[Observation]) -> list[tuple[DataFrame, str]]:
+        """Triplets of the edges to scan, with src_*, dst_* and edge_* columns, and which messages each
+        of the frames makes."""
+        if scan == "seq":
+            parts = [(self._joined(self.edges, state, mirrors, self.sides), "both")]
         else:
-            out, sides = self.edges, self.sides
+            counted = dict(zip(self.index_sides, reads or [None] * len(self.index_sides), strict=True))
+            parts = [(self._listed(state, mirrors, side, scan, counted[side]), "down" if side == "src" else "up") for side in self.index_sides]
+        named = {f"edge_{c}": F.col(c) for c in self.edge_columns} | {"src_id": F.col("src"), "dst_id": F.col("dst")}
+        return [(view.withColumns(named), kind) for view, kind in parts]
+
+    def _joined(self, out: DataFrame, state: DataFrame, mirrors: DataFrame | None, sides: list[str]) -> DataFrame:
         for side in sides:
-            named = [F.col(c).alias(f"{side}_{c}") for c in self.need[side]] + [F.col("active").alias(f"{side}_active_")]
-            if self.plan.ship == "multicast":
+            if self.plan.ship == "multicast" and mirrors is not None:
                 # no filter on as_src or as_dst: it would make two exchanges of one
-                out = out.join(mirrors.select("pid", F.col("id").alias(side), *named).hint("shuffle_hash"), ["pid", side])
+                out = out.join(mirrors.select("pid", F.col("id").alias(side), *self._named(side)).hint("shuffle_hash"), ["pid", side])
             else:
-                table = state.select(F.col("id").alias(side), *named)
+                table = state.select(F.col("id").alias(side), *self._named(side))
                 out = out.join(F.broadcast(table) if self.plan.ship == "broadcast" else table, side)
-        return out.withColumns({f"edge_{c}": F.col(c) for c in self.edge_columns} | {"src_id": F.col("src"), "dst_id": F.col("dst")})
+        return out
 
-    def _messages(self, view: DataFrame) -> DataFrame:
-        if self.guard is not None:
-            view = view.where(self.guard)
+    def _listed(self, state: DataFrame, mirrors: DataFrame | None, side: str, scan: str, read: Observation | None) -> DataFrame:
+        """Edges of the active vertices of one side, by their lists."""
+        keys = ["pid", side] if scan == "index" else [side]
+        if scan == "index":
+            lists, live = self.g.adjacent(side), mirrors.where(F.col(f"as_{side}") & F.col("active"))
+            live = live.select("pid", F.col("id").alias(side), *self._named(side)).hint("shuffle_hash")
+        else:
+            files = self.g.sliced(side)
+            awake = state.where("active")
+            wanted = awake.join(F.broadcast(files.bounds), F.col("id").between(F.col("low"), F.col("high"))).select("slice").distinct().collect()
+            lists = self.g.spark.read.parquet(files.path).where(F.col("slice").isin([r.slice for r in wanted])).drop("slice")
+            live = F.broadcast(awake.select(F.col("id").alias(side), *self._named(side)))
+        if read is not None:
+            lists = lists.observe(read, F.count(F.lit(1)).alias("n"))
+        out = lists.join(live, keys).select(*keys, *[c for c in live.columns if c not in keys], F.inline("nbrs"))
+        return self._joined(out, state, mirrors if scan == "index" else None, [s for s in self.sides if s != side])
+
+    def _messages(self, views: list[tuple[DataFrame, str]]) -> DataFrame:
         awake = lambda side: F.col(f"{side}_active_") if side in self.active_sides else F.lit(True)
-        parts = []
-        if self.down is not None:
-            parts.append(F.struct(F.col("dst").alias("id"), F.when(awake("src"), self.down).alias("m")))
-        if self.up is not None:
-            parts.append(F.struct(F.col("src").alias("id"), F.when(awake("dst"), self.up).alias("m")))
-        one = view.select(F.explode(F.array(*parts)).alias("x")).select("x.*") if len(parts) == 2 else view.select(parts[0].alias("x")).select("x.*")
+        sent = []
+        for view, kind in views:
+            if self.guard is not None:
+                view = view.where(self.guard)
+            parts = []
+            if self.down is not None and kind != "up":
+                parts.append(F.struct(F.col("dst").alias("id"), F.when(awake("src"), self.down).alias("m")))
+            if self.up is not None and kind != "down":
+                parts.append(F.struct(F.col("src").alias("id"), F.when(awake("dst"), self.up).alias("m")))
+            sent.append(view.select(F.explode(F.array(*parts)).alias("x")).select("x.*") if len(parts) == 2 else view.select(parts[0].alias("x")).select("x.*"))
+        one = reduce(DataFrame.unionAll, sent)
         return one.where("m IS NOT NULL").groupBy("id").agg(*[f(F.col("m")).alias(f"msg_{k}") for k, f in self.p.agg.items()], F.lit(True).alias("got_"))
 
     def _receive(self, state: DataFrame, messages: DataFrame) -> DataFrame:
@@ -185,24 +231,34 @@ class _Loop:
         while step < max_steps and active:
             began = time.perf_counter()
             log = StepLog(step + 1, active=active, vertices=total)
-            shipped, scanned, sent, ended = (Observation() for _ in range(4))
-            index = plan.scan == "index" or plan.scan == "auto" and active < plan.threshold * total
-            log.scan = "index" if index and "src" in self.sides and self.up is None and plan.ship == "multicast" else "seq"
+            shipped, sent, ended = (Observation() for _ in range(3))
+            if not plan.reuse and step:
+                self.g, self.mirrors = self.g.place(), None
+                self._lay_out()
+            log.builds = sum(self.g.layout.builds.values()) if not plan.reuse or not step else 0
+            scan = self._scan(active, total)
+            log.scan = "seq" if scan == "seq" else "index"
             mirrors = None
-            if self.sides and plan.ship == "multicast":
+            if scan == "sparse":
+                self.mirrors, log.mirrors_shipped = None, active  # the next full scan ships all anew
+            elif self.sides and plan.ship == "multicast":
                 if plan.maintain == "delta" and self.mirrors is not None:
                     mirrors = self._merge(state, shipped if plan.counts else None)
                 else:
                     # without kept mirrors an index scan needs the active ones only
-                    only = F.col("active") if log.scan == "index" and self.sides == ["src"] and plan.maintain != "delta" else None
+                    only = F.col("active") if scan == "index" and self.sides == ["src"] and plan.maintain != "delta" else None
                     mirrors = self._ship(state, only, shipped if plan.counts else None)
-                    if len(self.sides) > 1 and total > INLINE_MIRRORS or plan.maintain == "delta":
+                    if len(self.sides) > 1 and total > INLINE_MIRRORS and plan.materialize == "mirrors" or plan.maintain == "delta":
                         mirrors = cut(mirrors)
                 self.mirrors = mirrors if plan.maintain == "delta" else None
-            view = self._view(state, mirrors, log.scan)
+            reads = [Observation() for _ in self.index_sides] if scan != "seq" and plan.counts else []
+            scans = [Observation() for _ in (reads or [0])]
+            views = self._views(state, mirrors, scan, reads)
+            if plan.materialize == "triplets":
+                views = [(cut(view), kind) for view, kind in views]
             if plan.counts:
-                view = view.observe(scanned, F.count(F.lit(1)).alias("n"))
-            messages = self._messages(view)
+                views = [(view.observe(o, F.count(F.lit(1)).alias("n")), kind) for (view, kind), o in zip(views, scans, strict=True)]
+            messages = self._messages(views)
             if plan.counts:
                 messages = messages.observe(sent, F.count(F.lit(1)).alias("n"))
             new = self._receive(state, messages)
@@ -214,8 +270,9 @@ class _Loop:
                 seen = ended.get
                 active, log.changed, log.max_delta = seen["active"], seen["changed"], seen["delta"]
                 if plan.counts:
-                    log.mirrors_shipped = shipped.get["n"] if mirrors is not None else 0
-                    log.edges_scanned, log.messages = scanned.get["n"], sent.get["n"]
+                    log.mirrors_shipped = shipped.get["n"] if mirrors is not None else log.mirrors_shipped
+                    log.edges_scanned, log.messages = sum(o.get["n"] for o in scans), sent.get["n"]
+                    log.rows_read = sum(o.get["n"] for o in reads) if reads else log.edges_scanned
             else:
                 state = new.drop("delta_")
                 if step % plan.cut_every == 0 or last:
@@ -226,6 +283,15 @@ class _Loop:
                 break
         return state.drop("active", "changed"), logs
 
+    def _scan(self, active: int, total: int) -> str:
+        """seq, index (lists where the edges lie) or sparse (lists by files) for this step."""
+        plan = self.plan
+        if plan.scan == "seq" or plan.ship != "multicast" or self.p.all_send or not set(self.index_sides) <= set(self.sides):
+            return "seq"
+        if plan.scan == "auto" and active >= plan.threshold * total:
+            return "seq"
+        return "sparse" if active < plan.sparse * total and active <= BROADCAST_ROWS else "index"
+
     def _merge(self, state: DataFrame, counted: Observation | None) -> DataFrame:
         """Kept mirrors with the changed vertices' attributes in place of the old ones.  Activity is an
         attribute too: a vertex that went to sleep or woke up is shipped like a changed one."""

@@ -6,20 +6,53 @@ Everything durable is written to the folder that the cluster shares.
 from __future__ import annotations
 
 import tempfile
+import uuid
 from dataclasses import dataclass
 
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 
 def cut(df: DataFrame, eager: bool = True) -> DataFrame:
-    """`df`, written once to `spark.checkpoint.dir` (or, where that is unset, as in tests, to a
-    temporary folder) and read from there."""
-    sc = df.sparkSession.sparkContext
+    """`df`, written once to `spark.checkpoint.dir` and read from there, partitioned and sorted as it was.
+
+    Only a local session may leave the folder unset (tests); it then gets a temporary one.
+    """
+    _folder(df.sparkSession)
+    return _measured(df.checkpoint(eager)) if eager else df.checkpoint(eager)
+
+
+def _folder(spark: SparkSession) -> str:
+    sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="checkpoint-"))
-    return df.checkpoint(eager)
+        shared = sc.getConf().get("spark.checkpoint.dir")
+        if shared is None and not sc.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+        sc.setCheckpointDir(shared or tempfile.mkdtemp(prefix="checkpoint-"))
+    return str(sc.getCheckpointDir())
+
+
+def shared_folder(spark: SparkSession, name: str) -> str:
+    """A path of its own in the checkpoint folder, for files that the session writes."""
+    return f"{_folder(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def _measured(held: DataFrame) -> DataFrame:
+    """`held` with the size of its checkpoint files as its size.
+
+    A checkpoint keeps the planner's estimate of the plan that it replaces, and a join's estimate is
+    the product of its sides: in a loop the number's length would double each step.
+    """
+    spark, jvm = held._jdf.sparkSession(), held.sparkSession._jvm
+    plan = held._jdf.queryExecution().logical()
+    folder = jvm.org.apache.hadoop.fs.Path(plan.rdd().getCheckpointFile().get())
+    size = folder.getFileSystem(held.sparkSession.sparkContext._jsc.hadoopConfiguration()).getContentSummary(folder).getLength()
+    none = jvm.scala.Option.empty()
+    # the statistics of a range of as many bytes: the planner's numbers cannot be made from here
+    stats = held.sparkSession.range(max(1, size // 8))._jdf.queryExecution().optimizedPlan().stats()
+    same = jvm.org.apache.spark.sql.execution.LogicalRDD(plan.output(), plan.rdd(), plan.outputPartitioning(), plan.outputOrdering(), False, none, spark, jvm.scala.Option.apply(stats), none)
+    return DataFrame(jvm.org.apache.spark.sql.classic.Dataset.ofRows(spark, same), held.sparkSession)
 
 
 class StepFailure(RuntimeError):
