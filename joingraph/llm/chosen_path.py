@@ -38,7 +38,7 @@ SMALL, BLOCK = 256, 512
 SLACK = 0.2
 #: Documents compared exactly in one block, and documents of small clusters in one task.
 EXACT_BLOCK, TASK_DOCS = 256, 2000
-SKETCHED = "doc_id long, key long, cls long, n long, sketch binary"
+SKETCHED = "doc_id long, key long, twin long, cls long, n long, sketch binary"
 
 
 def runs_for(similarity: float, recall: float, depth: int) -> int:
@@ -94,7 +94,7 @@ def _sketch(n: int):
                         out[some, k] = np.minimum.reduceat((gram * f) >> np.uint64(32), start)
                 blobs = pa.Array.from_buffers(pa.binary(), b - a, [None, pa.py_buffer(np.arange(b - a + 1, dtype=np.int32) * (4 * POSITIONS)), pa.py_buffer(out)])
                 part = batch.slice(a, b - a)
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("key"), pa.array(class_hashes(gram, upto)), pa.array(size.astype(np.int64)), blobs], [c.split()[0] for c in SKETCHED.split(", ")])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("key"), part.column("twin"), pa.array(class_hashes(gram, upto)), pa.array(size.astype(np.int64)), blobs], [c.split()[0] for c in SKETCHED.split(", ")])
 
     return run
 
@@ -252,11 +252,11 @@ def _own_bodies(n: int):
     return run
 
 
-def jaccard_join(docs: DataFrame, n: int = N, similarity: tuple[int, int] = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row for each document: doc_id, class_id (least id that links connect it with), n_links
-    (documents at or above the similarity, given as a fraction, copies included)."""
+def _grouped(docs: DataFrame, n: int, similarity: tuple[int, int], id_col: str, text_col: str) -> DataFrame:
+    """One row for each document: doc_id, key (the id, or NO_ID), twin (hash of its text), cls (null
+    without n-grams), group (class that stands for its component), class_key, n_links."""
     p, q = similarity
-    d = documents(docs, id_col, text_col).withColumn("key", F.coalesce("doc_id", F.lit(int(NO_ID))))
+    d = documents(docs, id_col, text_col).withColumns({"key": F.coalesce("doc_id", F.lit(int(NO_ID))), "twin": F.xxhash64("text")})
     sketched = cut(d.mapInArrow(_sketch(n), SKETCHED))
     classes = cut(sketched.where("n > 0").groupBy("cls").agg(F.min("key").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("sketch").alias("sketch")))
     part = clusters(classes, p / q)
@@ -277,9 +277,26 @@ def jaccard_join(docs: DataFrame, n: int = N, similarity: tuple[int, int] = SIMI
     counts = links.groupBy("cls").agg(F.sum("links").alias("links"))
     whole = classes.select("cls", "rep", "copies").join(joined.withColumnRenamed("id", "cls"), "cls", "left").join(counts, "cls", "left").withColumn("group", F.coalesce("label", "cls"))
     least = whole.groupBy("group").agg(F.min("rep").alias("class_key"))
-    result = whole.join(least, "group").select("cls", "class_key", (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"))
+    result = whole.join(least, "group").select("cls", "group", "class_key", (F.col("copies") - 1 + F.coalesce("links", F.lit(0))).alias("n_links"))
+    return sketched.select("doc_id", "key", "twin", F.when(F.col("n") > 0, F.col("cls")).alias("cls")).join(result, "cls", "left")
+
+
+def jaccard_join(docs: DataFrame, n: int = N, similarity: tuple[int, int] = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row for each document: doc_id, class_id (least id that links connect it with), n_links
+    (documents at or above the similarity, given as a fraction, copies included)."""
     back = lambda c: F.when(c != F.lit(int(NO_ID)), c)
-    return sketched.select("doc_id", F.when(F.col("n") > 0, F.col("cls")).alias("cls")).join(result, "cls", "left").select("doc_id", F.when(F.col("class_key").isNull(), F.col("doc_id")).otherwise(back(F.col("class_key"))).alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
+    found = _grouped(docs, n, similarity, id_col, text_col)
+    return found.select("doc_id", F.when(F.col("class_key").isNull(), F.col("doc_id")).otherwise(back(F.col("class_key"))).alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
+
+
+def representatives(docs: DataFrame, n: int = N, similarity: tuple[int, int] = SIMILARITY, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """(id_, same_): id and text hash of the row that stands for each group of linked documents, the
+    least by id, then by hash; a document without n-grams stands for itself."""
+    found = _grouped(docs, n, similarity, id_col, text_col)
+    own = F.struct(F.lit(0).alias("kind"), F.col("group").alias("a"), F.lit(0).cast("long").alias("b"))
+    alone = F.struct(F.lit(1).alias("kind"), F.col("key").alias("a"), F.col("twin").alias("b"))
+    first = found.groupBy(F.when(F.col("group").isNotNull(), own).otherwise(alone).alias("g")).agg(F.min(F.struct("key", "twin")).alias("m"))
+    return first.select(F.when(F.col("m.key") != F.lit(int(NO_ID)), F.col("m.key")).alias("id_"), F.col("m.twin").alias("same_"))
 
 
 def op4(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,8 +1,9 @@
 """Quality rules: fixed rules on counts, then a logistic regression over hashed word and character
 n-grams, trained on labelled rows, its margins turned into probabilities on a held-out part.
 
-Training takes at most TRAIN_ROWS labelled rows, those of least hash of their id; their features
-are made on the executors.  Scoring is vectorised over Arrow batches of whole texts.
+Training takes labelled rows in the order of their ids' hash, at most TRAIN_ROWS of them and at most
+TRAIN_BYTES of text; one task of an executor makes their features and fits, and only the weights
+come to the driver.  Scoring is vectorised over Arrow batches of whole texts.
 
 Defined results: a null or empty text has no words and fails the base rules; without labelled rows
 of both classes the base rules decide alone; repeated rows and null ids are scored like others.
@@ -20,8 +21,8 @@ from pyspark.sql import functions as F
 
 from joingraph.llm.common import chunks, documents, flat, mix64, powers, table, word_hashes, words
 
-#: Bound of the labelled sample.
-TRAIN_ROWS = 3000
+#: Bounds of the labelled sample: rows, and bytes of their texts together.
+TRAIN_ROWS, TRAIN_BYTES = 3000, 16 << 20
 #: A document stays if its probability of good quality reaches this.
 KEEP_FROM = 0.35
 #: Base rules: words that a document needs, and the share of words in repeated 3-word windows.
@@ -90,19 +91,35 @@ def base_counts(raw: np.ndarray, bounds: np.ndarray, found: tuple[np.ndarray, np
     }
 
 
+def _letters(raw: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """First byte of each character, and the character's bytes as one number."""
+    at = np.flatnonzero((raw & 0xC0) != 0x80)
+    wide = np.concatenate([raw, np.zeros(4, np.uint8)])
+    value = np.ndarray((len(raw),), "<u4", wide.data, 0, (1,))[at] if len(raw) else np.zeros(0, np.uint32)
+    size = np.minimum(np.diff(np.append(at, len(raw))), 4)
+    return at, (value & (np.uint32(0xFFFFFFFF) >> (8 * (4 - size)).astype(np.uint32))).astype(np.uint64)
+
+
 def _grams(raw: np.ndarray, bounds: np.ndarray, found: tuple[np.ndarray, np.ndarray, np.ndarray], hashes: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """For each family of n-grams: its hashed feature at each place, and each text's first place
-    and end.  Families: words, word pairs, characters (bytes) by three and by five."""
+    and end.  Families: words, word pairs, characters by three and by five."""
     upto, shift = found[2], np.uint64(64 - BITS)
-    yield (hashes * np.uint64(0x9E3779B97F4A7C15) >> shift).astype(np.int32), upto[:-1], upto[1:]
-    pair = mix64(hashes[:-1] * np.uint64(3) + hashes[1:]) if len(hashes) > 1 else np.zeros(0, np.uint64)
-    yield (pair >> shift).astype(np.int32), upto[:-1], np.maximum(upto[1:] - 1, upto[:-1])
-    wide = np.concatenate([raw, np.zeros(8, np.uint8)])
-    word = np.ndarray((len(raw),), "<u8", wide.data, 0, (1,)) if len(raw) else np.zeros(0, np.uint64)
+
+    def family(keys: np.ndarray, ends: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Places of `size` units that stay within their text; none where a text is shorter."""
+        low = np.minimum(ends[:-1], len(keys))
+        return (keys >> shift).astype(np.int32), low, np.maximum(np.minimum(ends[1:] - size + 1, len(keys)), low)
+
+    yield family(hashes * np.uint64(0x9E3779B97F4A7C15), upto, 1)
+    yield family(mix64(hashes[:-1] * np.uint64(3) + hashes[1:]), upto, 2)
+    at, letter = _letters(raw)
+    ends = np.searchsorted(at, bounds)
     for size in (3, 5):
-        key = (word << np.uint64(64 - 8 * size)) * np.uint64(0xD6E8FEB86659FD93)
+        key = np.zeros(max(len(letter) - size + 1, 0), np.uint64)
+        for k in range(size):
+            key = key * np.uint64(0xD6E8FEB86659FD93) + letter[k : k + len(key)] + np.uint64(1)
         key ^= key >> np.uint64(29)
-        yield (key * np.uint64(0xA24BAED4963EE407) >> shift).astype(np.int32), bounds[:-1], np.maximum(bounds[1:] - size + 1, bounds[:-1])
+        yield family(key * np.uint64(0xA24BAED4963EE407), ends, size)
 
 
 @dataclass(frozen=True)
@@ -122,27 +139,21 @@ class QualityModel:
         return 1.0 / (1.0 + np.exp(-np.clip(self.slope * margin + self.offset, -60, 60)))
 
 
-def _sparse(docs: DataFrame) -> DataFrame:
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            raw_all, bounds_all = flat(batch.column("text"))
-            for a, b in chunks(bounds_all):
-                raw, bounds = raw_all[bounds_all[a] : bounds_all[b]], bounds_all[a : b + 1] - bounds_all[a]
-                found = words(raw, bounds)
-                families = list(_grams(raw, bounds, found, word_hashes(raw, *found[:2])))
-                features, values = [], []
-                for i in range(b - a):
-                    f, v = [], []
-                    for k, (ids, lo, hi) in enumerate(families):
-                        own, count = np.unique(ids[lo[i] : hi[i]], return_counts=True)
-                        f.append(own.astype(np.int32) + np.int32(k << BITS))
-                        v.append((SCALE * count / max(int(hi[i] - lo[i]), 1)).astype(np.float32))
-                    features.append(np.concatenate(f).tobytes())
-                    values.append(np.concatenate(v).tobytes())
-                part = batch.slice(a, b - a)
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("good"), pa.array(features, pa.binary()), pa.array(values, pa.binary())], ["doc_id", "good", "f", "v"])
-
-    return docs.mapInArrow(run, "doc_id long, good int, f binary, v binary")
+def _sparse(batch: pa.RecordBatch) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+    """(doc_id, good, features, values) of each row of the batch."""
+    ids, good = batch.column("doc_id").to_pylist(), batch.column("good").to_pylist()
+    raw_all, bounds_all = flat(batch.column("text"))
+    for a, b in chunks(bounds_all):
+        raw, bounds = raw_all[bounds_all[a] : bounds_all[b]], bounds_all[a : b + 1] - bounds_all[a]
+        found = words(raw, bounds)
+        families = list(_grams(raw, bounds, found, word_hashes(raw, *found[:2])))
+        for i in range(b - a):
+            f, v = [], []
+            for k, (keys, lo, hi) in enumerate(families):
+                own, count = np.unique(keys[lo[i] : hi[i]], return_counts=True)
+                f.append(own.astype(np.int32) + np.int32(k << BITS))
+                v.append((SCALE * count / max(int(hi[i] - lo[i]), 1)).astype(np.float32))
+            yield ids[a + i], good[a + i], np.concatenate(f), np.concatenate(v)
 
 
 #: Rows whose features one step of the fit holds in wide numbers at once.
@@ -202,14 +213,11 @@ def _calibrate(margin: np.ndarray, y: np.ndarray) -> tuple[float, float]:
     return float(slope), float(c[1] - slope * center)
 
 
-def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> QualityModel | None:
-    """A model from `labels` (doc_id, quality) on `docs`; None without rows of both classes."""
-    marks = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("good")).where("doc_id IS NOT NULL AND good IN (0, 1)")
-    marks = marks.groupBy("doc_id").agg(F.max("good").alias("good")).orderBy(F.xxhash64("doc_id"), "doc_id").limit(rows)
-    texts = documents(docs).join(F.broadcast(marks), "doc_id").select("doc_id", "good", "text")
-    held = sorted(((r.doc_id, r.good, np.frombuffer(r.f, np.int32), np.frombuffer(r.v, np.float32)) for r in _sparse(texts).toLocalIterator()), key=lambda r: (r[0], len(r[2])))
+def _model(held: list[tuple[int, int, np.ndarray, np.ndarray]]) -> QualityModel | None:
+    """The fit of some rows' features, its odds calibrated on the quarter that is held out."""
     if len({r[1] for r in held}) < 2:
         return None
+    held.sort(key=lambda r: (r[0], len(r[2])))
     fold = mix64(np.array([r[0] for r in held], np.int64).astype(np.uint64)) % np.uint64(4) == 0
     fit = [r[1:] for r, out in zip(held, fold, strict=True) if not out]
     test = [r[1:] for r, out in zip(held, fold, strict=True) if out]
@@ -222,6 +230,37 @@ def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS) -> Quality
     return QualityModel(w.reshape(4, -1).astype(np.float32), bias, slope, offset)
 
 
+FITTED = "weights binary, bias double, slope double, offset double"
+
+
+def _fitted(most: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, taken = [], 0
+        for batch in batches:  # in the order of the ids' hash
+            size = np.cumsum(np.diff(flat(batch.column("text"))[1])) + taken
+            fits = int(np.searchsorted(size, most, side="right"))
+            held += _sparse(batch.slice(0, fits))
+            taken = int(size[-1]) if len(size) else taken
+        model = _model(held)
+        rows = [] if model is None else [{"weights": model.weights.tobytes(), "bias": float(model.bias), "slope": model.slope, "offset": model.offset}]
+        yield pa.RecordBatch.from_pylist(rows, pa.schema([("weights", pa.binary()), ("bias", pa.float64()), ("slope", pa.float64()), ("offset", pa.float64())]))
+
+    return run
+
+
+def train(docs: DataFrame, labels: DataFrame, rows: int = TRAIN_ROWS, most_bytes: int = TRAIN_BYTES) -> QualityModel | None:
+    """A model from `labels` (doc_id, quality) on `docs`; None without rows of both classes."""
+    order = [F.xxhash64("doc_id"), "doc_id"]
+    marks = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("int").alias("good")).where("doc_id IS NOT NULL AND good IN (0, 1)")
+    marks = marks.groupBy("doc_id").agg(F.max("good").alias("good")).orderBy(*order).limit(rows)
+    texts = documents(docs).join(F.broadcast(marks), "doc_id").select("doc_id", "good", "text")
+    found = texts.repartition(1).sortWithinPartitions(*order, F.xxhash64("text")).mapInArrow(_fitted(most_bytes), FITTED).collect()
+    if not found:
+        return None
+    (m,) = found
+    return QualityModel(np.frombuffer(m.weights, np.float32).reshape(4, -1), m.bias, m.slope, m.offset)
+
+
 def _verdict(model: QualityModel | None, keep_from: float, raw: np.ndarray, bounds: np.ndarray) -> tuple[dict[str, np.ndarray], np.ndarray, np.ndarray, np.ndarray]:
     """Of flat texts: base counts, base_failed, p_good, kept."""
     found = words(raw, bounds)
