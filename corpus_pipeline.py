@@ -24,7 +24,7 @@ def _counted(docs: DataFrame) -> DataFrame:
 def _verdicts(docs: DataFrame, verdict: DataFrame) -> DataFrame:
     """Rows of `docs` whose id and text are among those of `verdict`."""
     text = F.xxhash64(F.coalesce("text", F.lit("")))
-    return docs.withColumn("twin_", text).join(verdict.distinct(), F.col("doc_id").eqNullSafe(F.col("id_")) & (F.col("twin_") == F.col("same_")), "left_semi")
+    return docs.withColumn("twin_", text).join(verdict, F.col("doc_id").eqNullSafe(F.col("id_")) & (F.col("twin_") == F.col("same_")), "left_semi")
 
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -39,10 +39,9 @@ def without_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of documents that links connect, the one of least id stays."""
-    groups = chosen_path.jaccard_join(docs)
-    keep = groups.where(F.col("doc_id").eqNullSafe(F.col("class_id"))).select(F.col("doc_id").alias("id_")).distinct()
-    kept = docs.join(keep, F.col("doc_id").eqNullSafe(F.col("id_")), "left_semi")
+    """Of documents that links connect, the one of least id stays; rows without id come last, and of
+    those of one group the least by text hash stays."""
+    kept = _verdicts(docs, chosen_path.representatives(docs))
     # rows that share an id and a text are copies: one stays
     nth = F.row_number().over(Window.partitionBy("doc_id", F.xxhash64(F.coalesce("text", F.lit("")))).orderBy("lang", "source", "n_chars"))
     return kept.withColumn("nth_", nth).where("nth_ = 1").select(*COLUMNS)
