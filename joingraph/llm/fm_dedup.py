@@ -1,12 +1,13 @@
 """Repeated word windows through a compressed full-text index per shard.
 
-Within a shard (see `windows`) the distinct segments are indexed: their words become numbers, the
+Within a shard (see `windows`) the segments that stand for their classes are indexed: their words become numbers, the
 suffix array (sorted to SORTED words, enough for every shorter pattern) gives the Burrows-Wheeler
 transform, and the transform is kept as a wavelet matrix of packed bits with counts.  The documents'
 segments are then streamed against it: backward search narrows each window's interval word by word,
 all windows of a batch at once, and a window leaves as soon as its interval holds itself alone; how
 far it came is its matching statistic.  Windows that reach the threshold report their interval, and
-the least document id in it decides.
+the least document id in it decides.  Beside the transform the index keeps the document of each
+suffix, as a rank among the index's documents in as few bytes as hold it.
 
 Defined results: a null or empty text has no words; a row with a null id counts as the last; rows of
 one id do not match each other; texts shorter than the window stay whole.
@@ -80,7 +81,9 @@ class FmIndex:
 
     def __init__(self, text: np.ndarray, docs: np.ndarray, depth: int):
         order = suffix_array(text, depth)
-        self.n, self.docs = len(text), docs[order]
+        # ids as ranks in the fewest bytes that hold them: least rank is least id
+        self.ids, rank = np.unique(docs, return_inverse=True)
+        self.n, self.docs = len(text), rank.astype(np.min_scalar_type(len(self.ids)))[order]
         bits = max(1, int(text.max()).bit_length())
         self.before = np.concatenate([[0], np.cumsum(np.bincount(text, minlength=1 << bits))])
         self.transform = WaveletMatrix(text[order - 1], bits)
@@ -118,21 +121,24 @@ class FmIndex:
         last = np.empty(len(first), np.int64)
         last[inverse] = high
         edges = np.stack([first, last], 1).ravel()
-        return np.minimum.reduceat(np.append(self.docs, np.iinfo(np.int64).max), edges)[::2][inverse]
+        return self.ids[np.minimum.reduceat(np.append(self.docs, self.docs.dtype.type(len(self.ids))), edges)[::2][inverse]]
 
 
-def search(shape: Shape, meta: np.ndarray, begin: np.ndarray, body: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+def search(shape: Shape, meta: np.ndarray, begin: np.ndarray, body: np.ndarray) -> np.ndarray:
     size = meta["size"].astype(np.int64)
     own = gather(body, begin, size)
     s, e, _ = words(own, np.array([0, len(own)]))
     units = word_hashes(own, s, e)
+    del own, s, e
     count = meta["units"].astype(np.int64)
     first = np.cumsum(count) - count
+    windows = count - shape.length + 1
+    upto = np.cumsum(windows) - windows
+    out = np.repeat(meta["doc"], windows)
     # windows match only within one minimizer, so an index takes whole minimizers
     family = units[first + meta["anchor"]] ^ (units[first + meta["anchor"] + 1] << np.uint64(1))
     groups = max(1, -(-len(units) // INDEX_WORDS))
     home = (family % np.uint64(groups)).astype(np.int64)
-    segs, ats = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
     for g in range(groups):
         mine = np.flatnonzero(home == g)
         if len(mine) < 2:
@@ -144,18 +150,15 @@ def search(shape: Shape, meta: np.ndarray, begin: np.ndarray, body: np.ndarray)
         text[np.arange(len(part)) + seg_of] = np.unique(part, return_inverse=True)[1] + 1
         index = FmIndex(text, np.repeat(meta["doc"][mine], n + 1), shape.length + 1)
         at0 = np.cumsum(n + 1) - (n + 1)
-        windows = n - shape.length + 1
-        seg = np.repeat(np.arange(len(mine)), windows)
-        at = np.arange(len(seg)) - np.repeat(np.cumsum(windows) - windows, windows)
+        seg = np.repeat(np.arange(len(mine)), windows[mine])
+        at = np.arange(len(seg)) - np.repeat(np.cumsum(windows[mine]) - windows[mine], windows[mine])
         for a in range(0, len(seg), STREAM_WINDOWS):
             sg, pl = seg[a : a + STREAM_WINDOWS], at[a : a + STREAM_WINDOWS]
             reached, low, high = index.matches(text, at0[sg] + pl, shape.length)
             hit = np.flatnonzero(reached >= shape.length)
             if len(hit):
-                hit = hit[index.least(low[hit], high[hit]) < meta["doc"][mine[sg[hit]]]]
-                segs.append(mine[sg[hit]])
-                ats.append(pl[hit])
-    return np.concatenate(segs), np.concatenate(ats)
+                out[upto[mine[sg[hit]]] + pl[hit]] = index.least(low[hit], high[hit])
+    return out
 
 
 def passage_dedup(docs: DataFrame, length: int = 13, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -1,10 +1,11 @@
 """Substring duplicates through a logarithmic family of suffix arrays.
 
 Within a shard (see `windows`) segments arrive in batches by document id.  A batch gets a suffix
-array over its window starts, sorted to the window's length, which is scanned together with the
-array of every level: equal neighbours are matches with an earlier document.  What is new to the
-family becomes a level, and levels of like size are merged, so n windows are merged log(n) times.
-Levels hold distinct windows only; a passage in very many documents takes one entry.
+array over its window starts, sorted to the window's length.  It is merged once with the array of
+every level, both sorted, in linear time; equal neighbours are long matches with an earlier
+document.  What is new to the family becomes a level, and levels of like size are merged in the same
+linear way, so n windows are merged log(n) times.  Levels hold distinct windows only; a passage in
+very many documents takes one entry.
 
 Defined results: a null or empty text has no bytes; a row with a null id counts as the last; rows of
 one id do not match each other; texts shorter than the window stay whole.
@@ -22,37 +23,8 @@ from joingraph.llm.common import gather, table
 from joingraph.llm.windows import Shape, first_stays
 
 BYTES = Shape("bytes", 50, 8)
-#: Windows of one batch.
-BATCH_WINDOWS = 1_000_000
-
-
-def window_order(body: np.ndarray, starts: np.ndarray, length: int) -> tuple[np.ndarray, np.ndarray]:
-    """The suffix array of window starts, and for each start its group: the first place in that
-    array of the windows equal to it.  Eight bytes are compared at a time, and only among windows
-    equal so far."""
-    wide = np.concatenate([body, np.zeros(8, np.uint8)])
-    word = np.ndarray((len(body),), ">u8", wide.data, 0, (1,))
-    n = len(starts)
-    group = np.zeros(n, np.int64)
-    open_at = np.arange(n)
-    for o in [*range(0, length - 8, 8), length - 8] if length >= 8 else [0]:
-        if not len(open_at):
-            break
-        key = word[starts[open_at] + o].astype(np.uint64)
-        if length < 8:
-            key >>= np.uint64(64 - 8 * length)
-        order = np.argsort(key, kind="stable")
-        order = order[np.argsort(group[open_at][order], kind="stable")]
-        g, k = group[open_at][order], key[order]
-        new_group = np.append(True, g[1:] != g[:-1])
-        new = new_group | np.append(True, k[1:] != k[:-1])
-        each = np.arange(len(order))
-        head = np.maximum.accumulate(np.where(new, each, 0))
-        base = np.maximum.accumulate(np.where(new_group, each, 0))
-        group[open_at[order]] = g + head - base
-        size = np.diff(np.append(np.flatnonzero(new), len(order)))
-        open_at = np.sort(open_at[order[np.repeat(size, size) > 1]])
-    return np.argsort(group, kind="stable"), group
+#: Windows of one batch, far fewer than a shard has.
+BATCH_WINDOWS = 1 << 15
 
 
 @dataclass
@@ -66,63 +38,90 @@ class Level:
     def __len__(self) -> int:
         return len(self.starts)
 
+    def keys(self, length: int) -> np.ndarray:
+        """The windows themselves, as byte strings of one size."""
+        if not len(self):
+            return np.zeros(0, f"S{length}")
+        return np.ascontiguousarray(np.lib.stride_tricks.sliding_window_view(self.body, length)[self.starts]).view(f"S{length}").ravel()
+
 
 class SuffixFamily:
+    """Levels of suffix arrays over the windows seen so far; `scans` and `merges` count what was done."""
+
     def __init__(self, length: int):
         self.length, self.levels = length, []
+        self.scans = self.merges = 0
 
-    def _distinct(self, body: np.ndarray, starts: np.ndarray, docs: np.ndarray) -> tuple[Level, np.ndarray, np.ndarray]:
-        """The windows as a level; for each window, its entry there and the entry's id."""
-        order, group = window_order(body, starts, self.length)
-        new = np.append(True, group[order][1:] != group[order][:-1])
+    def _distinct(self, body: np.ndarray, starts: np.ndarray, docs: np.ndarray) -> tuple[Level, np.ndarray]:
+        """The windows as a level, and for each window its entry there."""
+        key = Level(body, starts, docs).keys(self.length)
+        order = np.argsort(key, kind="stable")
+        key = key[order]
+        new = np.append(True, key[1:] != key[:-1])
         first = np.flatnonzero(new)
-        least = np.minimum.reduceat(docs[order], first)
         entry = np.empty(len(starts), np.int64)
         entry[order] = np.cumsum(new) - 1
-        return Level(body, starts[order[first]], least), entry, least[entry]
+        return Level(body, starts[order[first]], np.minimum.reduceat(docs[order], first)), entry
+
+    def _merged(self, a: Level, b: Level) -> tuple[np.ndarray, np.ndarray]:
+        """Both levels' entries in one order, those of `a` first among equals, and which of them equal
+        the one before.  A stable sort of two sorted runs is one linear merge."""
+        key = np.concatenate([a.keys(self.length), b.keys(self.length)])
+        order = np.argsort(key, kind="stable")
+        key = key[order]
+        return order, np.append(False, key[1:] == key[:-1])
 
     def _scan(self, level: Level, new: Level) -> np.ndarray:
-        """For each window of `new`, the least id in `level` or its own: both suffix arrays in one order."""
-        body = np.concatenate([level.body, new.body])
-        _, group = window_order(body, np.concatenate([level.starts, new.starts + len(level.body)]), self.length)
-        docs = np.concatenate([level.docs, new.docs])
-        n = len(level)
-        best = np.full(int(group.max()) + 1, np.iinfo(np.int64).max)
-        best[group[:n]] = docs[:n]  # windows of a level are distinct
-        return np.minimum(best[group[n:]], new.docs)
+        """For each window of `new` the least id in `level`, or the greatest number."""
+        self.scans += 1
+        order, same = self._merged(level, new)
+        at = np.flatnonzero(same)
+        out = np.full(len(new), np.iinfo(np.int64).max)
+        out[order[at] - len(level)] = level.docs[order[at - 1]]
+        return out
 
     def _merge(self, a: Level, b: Level) -> Level:
-        body = np.concatenate([a.body, b.body])
-        return self._compact(self._distinct(body, np.concatenate([a.starts, b.starts + len(a.body)]), np.concatenate([a.docs, b.docs]))[0])
+        self.merges += 1
+        order, same = self._merged(a, b)
+        starts, docs = np.concatenate([a.starts, b.starts + len(a.body)])[order], np.concatenate([a.docs, b.docs])[order]
+        at = np.flatnonzero(same)
+        docs[at - 1] = np.minimum(docs[at - 1], docs[at])
+        return self._compact(Level(np.concatenate([a.body, b.body]), starts[~same], docs[~same]))
+
+    @staticmethod
+    def _cover(starts: np.ndarray, length: int, size: int) -> np.ndarray:
+        used = np.bincount(starts, minlength=size + 1) - np.bincount(starts + length, minlength=size + 1)
+        return np.cumsum(used[:size]) > 0
 
     def _compact(self, level: Level) -> Level:
         """The level with only the bytes that its windows cover."""
-        used = np.zeros(len(level.body) + 1, np.int64)
-        np.add.at(used, level.starts, 1)
-        np.add.at(used, level.starts + self.length, -1)
-        on = np.cumsum(used[:-1]) > 0
+        on = self._cover(level.starts, self.length, len(level.body))
         return Level(level.body[on], (np.cumsum(on) - 1)[level.starts], level.docs)
 
-    def add(self, body: np.ndarray, starts: np.ndarray, docs: np.ndarray) -> np.ndarray:
-        """Takes a batch of windows in; which of them a document with a smaller id has too."""
-        new, entry, _ = self._distinct(body, starts, docs)
-        seen = new.docs
+    def least(self, body: np.ndarray, starts: np.ndarray, docs: np.ndarray) -> np.ndarray:
+        """Takes a batch of windows in; for each of them the least id seen so far that has it."""
+        new, entry = self._distinct(body, starts, docs)
+        seen = np.full(len(new), np.iinfo(np.int64).max)
         for level in self.levels:
             seen = np.minimum(seen, self._scan(level, new))
-        fresh = seen >= new.docs
+        fresh = new.docs < seen
         if fresh.any():
             self.levels.append(self._compact(Level(new.body, new.starts[fresh], new.docs[fresh])))
             while len(self.levels) > 1 and len(self.levels[-2]) <= 2 * len(self.levels[-1]):
                 b, a = self.levels.pop(), self.levels.pop()
                 self.levels.append(self._merge(a, b))
-        return seen[entry] < docs
+        return np.minimum(seen, new.docs)[entry]
+
+    def add(self, body: np.ndarray, starts: np.ndarray, docs: np.ndarray) -> np.ndarray:
+        """Takes a batch in; which of its windows a document with a smaller id has too."""
+        return self.least(body, starts, docs) < docs
 
 
-def search(shape: Shape, meta: np.ndarray, begin: np.ndarray, body: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    family = SuffixFamily(shape.length)
+def search(shape: Shape, meta: np.ndarray, begin: np.ndarray, body: np.ndarray, family: SuffixFamily | None = None) -> np.ndarray:
+    family = family or SuffixFamily(shape.length)
     windows = meta["units"].astype(np.int64) - shape.length + 1
     upto = np.cumsum(windows)
-    segs, ats, a = [], [], 0
+    out, a = [], 0
     while a < len(meta):
         b = max(a + 1, int(np.searchsorted(upto, upto[a] - windows[a] + BATCH_WINDOWS, side="right")))
         n = windows[a:b]
@@ -130,11 +129,9 @@ def search(shape: Shape, meta: np.ndarray, begin: np.ndarray, body: np.ndarray)
         own = np.repeat(np.arange(a, b), n)
         at = np.arange(len(own)) - np.repeat(np.cumsum(n) - n, n)
         starts = np.repeat(np.cumsum(size) - size, n) + at
-        hit = family.add(gather(body, begin[a:b], size), starts, meta["doc"][own])
-        segs.append(own[hit])
-        ats.append(at[hit])
+        out.append(family.least(gather(body, begin[a:b], size), starts, meta["doc"][own]))
         a = b
-    return np.concatenate(segs), np.concatenate(ats)
+    return np.concatenate(out)
 
 
 def substring_dedup(docs: DataFrame, length: int = 50, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -7,9 +7,12 @@ all copies of a window, and one shuffle of segments is all that a search needs.
 compressed blocks, one row for each shard and flush, not as rows of their own.
 
 Hot passages: of equal segments in one block only those of the least id are sent; the others are
-covered for certain, and their spans are known at once.  A shard's segments pass a filter (a window
-holds the context of its minimizer to one side or the other, so a segment that shares neither
-context matches nothing) and equal segments are reduced to the first before the search proper.
+covered for certain, and their spans are known at once (a map-side combine, so a passage in a third
+of all documents sends one segment a block).  In a shard equal segments form a class, which the one
+of least id stands for.  A class goes into the search if it has several documents or shares the
+context of its minimizer, to one side or the other, with another class (every window holds one of
+the two, so others match nothing).  The search gives the least id that holds each of its windows,
+and these ids alone decide for every segment of the class.
 
 The number of shards grows with the bytes of the table, so a shard's size does not.
 """
@@ -104,9 +107,9 @@ def same_bytes(raw: np.ndarray, a: np.ndarray, b: np.ndarray, size: np.ndarray)
     return np.logical_and.reduceat(same, np.cumsum(size) - size)
 
 
-def later_copies(raw: np.ndarray, start: np.ndarray, size: np.ndarray, doc: np.ndarray) -> np.ndarray:
-    """Which pieces repeat, byte for byte, a piece of a document with a smaller id."""
-    out = np.zeros(len(start), bool)
+def leads(raw: np.ndarray, start: np.ndarray, size: np.ndarray, doc: np.ndarray) -> np.ndarray:
+    """For each piece, the one of least id (then the first) among the pieces equal to it, byte for byte."""
+    out = np.arange(len(start))
     if len(start) < 2:
         return out
     u, h = _words64(raw), size.astype(np.uint64) * np.uint64(_POLY)
@@ -124,8 +127,9 @@ def later_copies(raw: np.ndarray, start: np.ndarray, size: np.ndarray, doc: np.n
     head = np.ones(len(order), bool)
     head[1:] = h[order][1:] != h[order][:-1]
     lead = order[np.maximum.accumulate(np.where(head, np.arange(len(order)), 0))]
-    like = np.flatnonzero((doc[order] > doc[lead]) & (size[order] == size[lead]))
-    out[order[like[same_bytes(raw, start[order[like]], start[lead[like]], size[order[like]])]]] = True
+    like = np.flatnonzero((order != lead) & (size[order] == size[lead]))
+    like = like[same_bytes(raw, start[order[like]], start[lead[like]], size[order[like]])]
+    out[order[like]] = lead[like]
     return out
 
 
@@ -176,7 +180,7 @@ def _blocks(shape: Shape, shards: int) -> Callable[[Iterator[pa.RecordBatch]], I
                 row = np.searchsorted(bounds, first, side="right") - 1
                 doc = keys[a + row]
                 start, size = place[first], place[end] - place[first]
-                late = later_copies(raw, start, size, doc)
+                late = doc > doc[leads(raw, start, size, doc)]
                 known = []
                 order = np.flatnonzero(late)
                 edges = np.flatnonzero(np.append(True, row[order][1:] != row[order][:-1])) if len(order) else []
@@ -251,9 +255,50 @@ def _context(shape: Shape, meta: np.ndarray, body: np.ndarray, unit_at: np.ndarr
     return out
 
 
-#: Gets the segments that may match others (what is known of each, where its bytes start in the
-#: body, the body); returns, for windows to remove, their segment and first unit in it.
-Search = Callable[[Shape, np.ndarray, np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray]]
+#: Gets segments in the order of their ids (what is known of each, where its bytes start in the body,
+#: the body); returns the least id that holds each of their windows, one after the other.
+Search = Callable[[Shape, np.ndarray, np.ndarray, np.ndarray], np.ndarray]
+
+
+def _decided(shape: Shape, search: Search, meta: np.ndarray, body: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Runs to remove: the segment that each belongs to, its first unit and its end in the document."""
+    size = meta["size"].astype(np.int64)
+    begin = np.cumsum(size) - size
+    lead = leads(body, begin, size, meta["doc"])
+    heads = np.flatnonzero(lead == np.arange(len(meta)))
+    body = gather(body, begin[heads], size[heads])
+    begin = np.cumsum(size[heads]) - size[heads]
+    units, unit_at = None, begin
+    if shape.unit == "words":
+        s, e, _ = words(body, np.array([0, len(body)]))
+        units = word_hashes(body, s, e)
+        unit_at = np.cumsum(meta["units"][heads].astype(np.int64)) - meta["units"][heads]
+    several = np.zeros(len(meta), bool)
+    several[lead[meta["doc"] > meta["doc"][lead]]] = True
+    go = np.flatnonzero(several[heads] | _context(shape, meta[heads], body, unit_at, units))
+    del units
+    if not len(go):
+        none = np.zeros(0, np.int64)
+        return none, none, none
+    least = search(shape, meta[heads[go]], begin[go], body)
+    count = meta["units"][heads[go]].astype(np.int64) - shape.length + 1
+    upto = np.cumsum(count) - count
+    most = np.maximum.reduceat(least, upto)
+    class_of = np.full(len(meta), -1)
+    class_of[heads[go]] = np.arange(len(go))
+    class_of = class_of[lead]
+    mine = np.flatnonzero(class_of >= 0)
+    cls, doc = class_of[mine], meta["doc"][mine]
+    every = most[cls] < doc  # all windows stand in documents with smaller ids
+    some, whole = mine[~every], mine[every]
+    n = count[class_of[some]]
+    seg = np.repeat(some, n)
+    at = np.arange(len(seg)) - np.repeat(np.cumsum(n) - n, n)
+    hit = least[upto[class_of[seg]] + at] < meta["doc"][seg]
+    seg, at = seg[hit], at[hit]
+    first = np.concatenate([meta["pos"][whole].astype(np.int64), meta["pos"][seg].astype(np.int64) + at])
+    length = np.concatenate([meta["units"][whole].astype(np.int64), np.full(len(seg), shape.length)])
+    return np.concatenate([whole, seg]), first, first + length
 
 
 def _shard(shape: Shape, search: Search) -> Callable[[pa.Table], pa.Table]:
@@ -261,21 +306,7 @@ def _shard(shape: Shape, search: Search) -> Callable[[pa.Table], pa.Table]:
         out: list[tuple[int, int, bytes]] = [(k, w, s) for k, w, s in zip(t.column("key").to_pylist(), t.column("twin").to_pylist(), t.column("spans").to_pylist(), strict=True) if s is not None]
         meta, body = _open(t)
         if len(meta):
-            size = meta["size"].astype(np.int64)
-            begin = np.cumsum(size) - size
-            units, unit_at = None, begin
-            if shape.unit == "words":
-                s, e, _ = words(body, np.array([0, len(body)]))
-                units = word_hashes(body, s, e)
-                unit_at = np.cumsum(meta["units"].astype(np.int64)) - meta["units"]
-            may = np.flatnonzero(_context(shape, meta, body, unit_at, units))
-            late = later_copies(body, begin[may], size[may], meta["doc"][may])
-            copies, rest = may[late], may[~late]
-            rest = rest[_context(shape, meta[rest], gather(body, begin[rest], size[rest]), np.cumsum(meta["units"][rest].astype(np.int64)) - meta["units"][rest], None if units is None else gather(units, unit_at[rest], meta["units"][rest]))]
-            seg, at = search(shape, meta[rest], begin[rest], body) if len(rest) else (rest, rest)
-            hit = np.concatenate([copies, rest[seg]])
-            first = meta["pos"][hit].astype(np.int64) + np.concatenate([np.zeros(len(copies), np.int64), at])
-            end = first + np.concatenate([meta["units"][copies].astype(np.int64), np.full(len(seg), shape.length)])
+            hit, first, end = _decided(shape, search, meta, body)
             order = np.lexsort((first, meta["twin"][hit], meta["doc"][hit]))
             hit, first, end = hit[order], first[order], end[order]
             new = np.ones(len(hit), bool)

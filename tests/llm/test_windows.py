@@ -110,3 +110,32 @@ def test_sliding_min():
     x = np.random.default_rng(0).integers(0, 1 << 40, 200).astype(np.uint64)
     for w in (1, 2, 3, 7, 8, 43):
         assert windows.sliding_min(x, w).tolist() == [x[i : i + w].min() for i in range(200 - w + 1)]
+
+
+def test_the_query_scans_and_merges_levels(monkeypatch, spark, small):
+    """On a shard of the query's own making the family holds several levels and merges some."""
+    families = []
+
+    class Seen(suffix_dedup.SuffixFamily):
+        def __init__(self, length):
+            super().__init__(length)
+            self.most = 0
+            families.append(self)
+
+        def least(self, *batch):
+            out = super().least(*batch)
+            self.most = max(self.most, len(self.levels))
+            return out
+
+    monkeypatch.setattr(suffix_dedup, "SuffixFamily", Seen)
+    shape, shards = suffix_dedup.BYTES, 1  # 2.5 MB of text, less than a shard of the query
+    import pyarrow as pa
+    from pyspark.sql import functions as F
+
+    rows = table(spark, "/root/testdata/sf0.01", "documents").select("text", F.col("doc_id").alias("key"), F.lit(0).cast("long").alias("twin")).toArrow()
+    blocks = pa.Table.from_batches([b for part in np.array_split(np.arange(rows.num_rows), 6) for b in windows._blocks(shape, shards)(iter(rows.take(pa.array(part)).combine_chunks().to_batches()))])
+    shard = np.array([-1 if s is None else s for s in blocks.column("shard").to_pylist()])
+    for k in range(shards):
+        windows._shard(shape, suffix_dedup.search)(blocks.take(pa.array(np.flatnonzero(shard == k))))
+    assert len(families) == shards and max(f.most for f in families) > 2
+    assert sum(f.scans for f in families) > 10 and sum(f.merges for f in families) > 0
