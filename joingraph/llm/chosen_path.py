@@ -2,11 +2,12 @@
 
 A document is the set of its word n-grams.  Sets are embedded by POSITIONS minima; documents of
 similarity s agree at a position with probability s.  A run splits all documents by their value at
-one position; a bucket above SMALL rows is split again, by its two positions that come first in a
-hash order of its own path, and every document follows both.  Buckets are brute-forced on the
-embedded sets, and runs repeat until a pair at the threshold is missed with a chance below
-1 - RECALL.  Buckets that stay large are brute-forced block against block, so no bucket is ever one
-task's.
+one position; a bucket above SMALL rows is split again and again, by its two positions that come
+first in a hash order of its own path, and every document follows both.  A bucket is brute-forced on
+the embedded sets once it is small, once a split has left it nearly whole (its documents agree
+almost everywhere, so more splits would not part them), or at DEPTH.  Runs repeat until a pair at
+the threshold is missed with a chance below 1 - RECALL, were it split DEPTH times in each.  Buckets
+that stay large are brute-forced block against block, so no bucket is ever one task's.
 
 A bucket emits a spanning forest of its likely pairs, never the pairs.  All documents connected by
 likely pairs form a cluster; within clusters each pair of classes (equal sets) is compared once,
@@ -31,11 +32,14 @@ from joingraph.llm.common import NO_ID, chunks, cut, documents, flat, mix64, tab
 from joingraph.operators.star_components import star_components
 
 N, SIMILARITY = 5, (4, 5)
-POSITIONS, RECALL, DEPTH = 64, 0.99999, 2
+POSITIONS, RECALL, DEPTH = 64, 0.99999, 4
 #: A bucket up to this size is not split further; blocks of brute force hold so many rows.
 SMALL, BLOCK = 256, 512
-#: How far the agreement of embedded sets may fall short of the similarity (four deviations).
-SLACK = 0.2
+#: A part that holds this share of the bucket above it is not split further.
+WHOLE = 0.9
+#: How far the agreement of embedded sets may fall short of the similarity (five deviations): a pair at
+#: the threshold agrees at fewer places with a chance of 3e-6.
+SLACK = 0.25
 #: Documents compared exactly in one block, and documents of small clusters in one task.
 EXACT_BLOCK, TASK_DOCS = 256, 2000
 SKETCHED = "doc_id long, key long, twin long, cls long, n long, sketch binary"
@@ -158,20 +162,22 @@ def clusters(classes: DataFrame, similarity: float) -> DataFrame:
     """(id, label) of classes (cls, sketch) connected by likely pairs."""
     runs = runs_for(similarity, RECALL, DEPTH)
     paths = F.explode(F.array(*[F.struct(F.lit(r).alias("run"), F.xxhash64(F.lit(r), _value(r % POSITIONS)).alias("node")) for r in range(runs)]))
-    level = classes.select("cls", paths.alias("p")).select("cls", "p.run", "p.node")
+    level = classes.select("cls", paths.alias("p")).select("cls", "p.run", "p.node", F.lit(None).cast("long").alias("above"))
     leaves = None
     for depth in range(1, DEPTH + 1):
         level = cut(level)
         counts = level.groupBy("node").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
         sized = level.join(counts, "node")
-        done = sized if depth == DEPTH else sized.where(F.col("size") <= SMALL)
+        heavy = (F.col("size") > SMALL) & (F.col("size") <= WHOLE * F.coalesce("above", F.lit(1 << 60)))
+        more = depth < DEPTH and counts.where(F.col("size") > SMALL).limit(1).count() > 0
+        done = (sized.where(~heavy) if more else sized).select("cls", "run", "node", "size")
         leaves = done if leaves is None else leaves.unionByName(done)
-        if depth < DEPTH:
-            # two positions of least hash under the node's own path
-            ranked = F.slice(F.array_sort(F.transform(F.sequence(F.lit(0), F.lit(POSITIONS - 1)), lambda k: F.struct(F.xxhash64(F.col("node"), k).alias("h"), k.alias("k")))), 1, 2)
-            heavy = sized.where(F.col("size") > SMALL).join(classes.select("cls", "sketch"), "cls")
-            split = heavy.withColumn("two", ranked).withColumn("pos", F.explode("two.k"))
-            level = split.select("cls", "run", F.xxhash64("node", "pos", _value("pos")).alias("node")).distinct()
+        if not more:
+            break
+        # two positions of least hash under the node's own path
+        ranked = F.slice(F.array_sort(F.transform(F.sequence(F.lit(0), F.lit(POSITIONS - 1)), lambda k: F.struct(F.xxhash64(F.col("node"), k).alias("h"), k.alias("k")))), 1, 2)
+        split = sized.where(heavy).join(classes.select("cls", "sketch"), "cls").withColumn("two", ranked).withColumn("pos", F.explode("two.k"))
+        level = split.select("cls", "run", F.xxhash64("node", "pos", _value("pos")).alias("node"), F.col("size").alias("above")).distinct()
     leaves = _blocked(leaves.join(classes.select("cls", "sketch"), "cls"), "size", BLOCK, "node")
     slots = max(1, int(leaves.sparkSession.conf.get("spark.sql.shuffle.partitions"))) * 4
     leaves = leaves.withColumn("slot", F.when(F.col("size") <= BLOCK, F.pmod("node", F.lit(slots))).otherwise(F.pmod(F.xxhash64("node", "i", "j"), F.lit(slots))))

@@ -82,6 +82,29 @@ def test_near_duplicates_odd_rows(spark, small):
     assert chosen_path.jaccard_join(docs(spark).limit(0)).count() == 0
 
 
+def test_near_duplicates_of_the_given_documents(spark):
+    """Recall and precision against brute force over all pairs of the correctness tables."""
+    d = table(spark, "/root/testdata/sf0.01", "documents")
+    want = {i: (c, n) for i, c, n in near_brute([(r.doc_id, r.text) for r in d.select("doc_id", "text").collect()])}
+    got = {r.doc_id: (r.class_id, r.n_links) for r in chosen_path.jaccard_join(d).collect()}
+    assert got == want and sum(n for _, n in want.values()) > 100
+
+
+def test_buckets_are_split_more_than_once(spark, monkeypatch):
+    """With small buckets the recursion goes on to its depth, and nothing is lost."""
+    monkeypatch.setattr(chosen_path, "SMALL", 3)
+    rng = random.Random(9)
+    common = [f"w{k}" for k in range(60)]
+    rows = []
+    for i in range(60):  # many documents share half of their words, few are near each other
+        own = common[:30] + [f"x{i // 2}_{k}" for k in range(60)]
+        if i % 2:
+            own[rng.randrange(30, 90)] = "y"
+        rows.append((i, " ".join(own)))
+    got = Counter((r.doc_id, r.class_id, r.n_links) for r in chosen_path.jaccard_join(docs(spark, rows)).collect())
+    assert got == Counter(near_brute(rows))
+
+
 def lines_brute(rows, run=2):
     worded = []
     for d, t in rows:
