@@ -188,7 +188,7 @@ def clusters(classes: DataFrame, similarity: float) -> DataFrame:
 
 def _compare(n: int, p: int, q: int):
     """Exact links among the documents of each block pair: (cls, links with copies, least class of
-    those linked in this block)."""
+    those linked in this block, whether the block is the whole cluster)."""
 
     def overlaps(sets: list[np.ndarray]) -> np.ndarray:
         own = np.repeat(np.arange(len(sets)), [len(s) for s in sets])
@@ -212,6 +212,7 @@ def _compare(n: int, p: int, q: int):
         unpack = zstandard.ZstdDecompressor()
         cluster, left, right = (t.column(c).to_numpy() for c in ("cluster", "i", "j"))
         mine, cls, copies = (t.column(c).to_numpy() for c in ("b", "cls", "copies"))
+        whole = t.column("size").to_numpy() <= EXACT_BLOCK
         bodies = t.column("body")
         order = np.lexsort((cls, right, left, cluster))
         change = np.ones(len(order), bool)
@@ -232,9 +233,9 @@ def _compare(n: int, p: int, q: int):
             if left[own[0]] != right[own[0]]:
                 linked &= mine[own][:, None] != mine[own][None, :]
             head = _forest(linked | np.eye(b - a, dtype=bool))
-            out.append((cls[own], linked @ copies[own], cls[own[head]]))
-        cols = [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, np.int64)] * 3
-        return pa.table({"cls": pa.array(cols[0], pa.int64()), "links": pa.array(cols[1].astype(np.int64), pa.int64()), "peer": pa.array(cols[2], pa.int64())})
+            out.append((cls[own], linked @ copies[own], cls[own[head]], whole[own]))
+        cols = [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, np.int64)] * 4
+        return pa.table({"cls": pa.array(cols[0], pa.int64()), "links": pa.array(cols[1].astype(np.int64), pa.int64()), "peer": pa.array(cols[2], pa.int64()), "whole": pa.array(cols[3].astype(bool))})
 
     return run
 
@@ -278,8 +279,10 @@ def _grouped(docs: DataFrame, n: int, similarity: tuple[int, int], id_col: str,
     total = member.count()
     slots = max(int(d.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-total // TASK_DOCS))
     rows = rows.withColumn("slot", F.pmod(F.xxhash64("cluster", "i", "j"), F.lit(slots)))
-    links = cut(rows.select("slot", "cluster", "i", "j", "b", "cls", "copies", "body").groupBy("slot").applyInArrow(_compare(n, p, q), "cls long, links long, peer long"))
-    joined = star_components(links.select(F.col("cls").alias("src"), F.col("peer").alias("dst")))
+    links = cut(rows.select("slot", "cluster", "size", "i", "j", "b", "cls", "copies", "body").groupBy("slot").applyInArrow(_compare(n, p, q), "cls long, links long, peer long, whole boolean"))
+    # a cluster that one block held has its components already; blocks of larger ones are put together
+    parted = star_components(links.where("NOT whole").select(F.col("cls").alias("src"), F.col("peer").alias("dst")))
+    joined = parted.unionByName(links.where("whole AND cls <> peer").select(F.col("cls").alias("id"), F.col("peer").alias("label")))
     counts = links.groupBy("cls").agg(F.sum("links").alias("links"))
     whole = classes.select("cls", "rep", "copies").join(joined.withColumnRenamed("id", "cls"), "cls", "left").join(counts, "cls", "left").withColumn("group", F.coalesce("label", "cls"))
     least = whole.groupBy("group").agg(F.min("rep").alias("class_key"))
