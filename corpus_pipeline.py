@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from joingraph.llm import chosen_path, line_dedup, packing, quality, secret_scan
 from joingraph.llm.common import table
-from joingraph.recovery import cut
+from joingraph.recovery import cut, release
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -29,18 +29,21 @@ def _verdicts(docs: DataFrame, verdict: DataFrame) -> DataFrame:
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the rules reject go."""
+    release(spark)
     model = quality.train(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
     return quality.keep_good(docs, model).select(*COLUMNS)
 
 
 def without_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Later repeated runs of lines go from the texts."""
+    release(spark)
     return _counted(line_dedup.line_dedup(docs))
 
 
 def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of documents that links connect, the one of least id stays; rows without id come last, and of
     those of one group the least by text hash stays."""
+    release(spark)
     kept = _verdicts(docs, chosen_path.representatives(docs))
     # rows that share an id and a text are copies: one stays
     nth = F.row_number().over(Window.partitionBy("doc_id", F.xxhash64(F.coalesce("text", F.lit("")))).orderBy("lang", "source", "n_chars"))
@@ -49,11 +52,13 @@ def one_of_each_group(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def masked_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Secrets in the texts are replaced by a mark."""
+    release(spark)
     return _counted(secret_scan.mask_secrets(docs))
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Sequences of 2048 ids."""
+    release(spark)
     from joingraph import _tokenizer_assets
 
     pieces = packing.pack(docs, _tokenizer_assets.path("word_bpe_49k.json"))

@@ -11,7 +11,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from joingraph.recovery import cut
+from joingraph.recovery import cut, release
 
 
 def star_components(edges: DataFrame, src: str = "src", dst: str = "dst", max_rounds: int = 60) -> DataFrame:
@@ -21,6 +21,8 @@ def star_components(edges: DataFrame, src: str = "src", dst: str = "dst", max_ro
     """
     e = cut(edges.select(F.greatest(src, dst).alias("a"), F.least(src, dst).alias("b")).where(F.col(src).isNotNull() & F.col(dst).isNotNull() & (F.col(src) != F.col(dst))).distinct())
     mark = _mark(e)
+    if not mark[0]:
+        return e.select(F.col("a").alias("id"), F.col("b").alias("label"))
     for _ in range(max_rounds):
         both = e.select(F.col("a").alias("u"), F.col("b").alias("v")).unionByName(e.select(F.col("b").alias("u"), F.col("a").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("w")).select("u", F.least("u", "w").alias("m"))
@@ -30,6 +32,7 @@ def star_components(edges: DataFrame, src: str = "src", dst: str = "dst", max_ro
         e = cut(lowest.select("a", F.col("m").alias("b")).unionByName(folded).distinct())
         now = _mark(e)
         if now == mark:
+            release(e.sparkSession)
             return e.select(F.col("a").alias("id"), F.col("b").alias("label"))
         mark = now
     raise RuntimeError(f"components did not settle in {max_rounds} rounds")

@@ -5,6 +5,7 @@ Everything durable is written to the folder that the cluster shares.
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from dataclasses import dataclass
@@ -55,6 +56,13 @@ def _measured(held: DataFrame) -> DataFrame:
     return DataFrame(jvm.org.apache.spark.sql.classic.Dataset.ofRows(spark, same), held.sparkSession)
 
 
+def release(spark: SparkSession) -> None:
+    """Lets go of what a finished phase left behind: plans that Python still names, and with the
+    driver's garbage the shuffles, broadcasts and checkpoints that only it refers to."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 class StepFailure(RuntimeError):
     """Raised by a failure that a test injects into a step."""
 
