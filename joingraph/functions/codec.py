@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import zlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -64,8 +63,61 @@ def varint_decode(x: pd.Series) -> pd.Series:
     return pd.Series(decode(b"".join(x)).astype(np.int64))
 
 
+def lzf(data: bytes) -> bytes:
+    """LZF blocks: runs of up to 32 literals, and references of 3 to 264 bytes up to 8192 back."""
+    out, seen, n, at, start = bytearray(), {}, len(data), 0, 0
+
+    def literals(upto: int) -> None:
+        for k in range(start, upto, 32):
+            part = data[k : min(k + 32, upto)]
+            out.append(len(part) - 1)
+            out.extend(part)
+
+    while at + 2 < n:
+        key = data[at : at + 3]
+        back = at - seen.get(key, at)
+        seen[key] = at
+        if not 0 < back <= 8192:
+            at += 1
+            continue
+        size = 3
+        while size < 264 and at + size < n and data[at + size] == data[at - back + size]:
+            size += 1
+        literals(at)
+        far = back - 1
+        if size < 9:
+            out.append((size - 2) << 5 | far >> 8)
+        else:
+            out += bytes((7 << 5 | far >> 8, size - 9))
+        out.append(far & 255)
+        at += size
+        start = at
+    literals(n)
+    return bytes(out)
+
+
+def unlzf(data: bytes) -> bytes:
+    out, at = bytearray(), 0
+    while at < len(data):
+        head = data[at]
+        at += 1
+        if head < 32:
+            out += data[at : at + head + 1]
+            at += head + 1
+            continue
+        size = head >> 5
+        if size == 7:
+            size += data[at]
+            at += 1
+        back = ((head & 31) << 8) + data[at] + 1
+        at += 1
+        for _ in range(size + 2):
+            out.append(out[-back])
+    return bytes(out)
+
+
 def block_sizes(df: DataFrame, key: str, columns: list[str]) -> DataFrame:
-    """(key, n, raw, row_bytes, column_bytes, varint_bytes) of the rows that go to each site: compressed
+    """(key, n, raw, row_bytes, column_bytes, varint_bytes) of the rows that go to each site: LZF bytes
     row by row, and as column blocks, and the first column as variable-length integers."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -75,7 +127,7 @@ def block_sizes(df: DataFrame, key: str, columns: list[str]) -> DataFrame:
             rows = []
             for k in np.unique(keys):
                 part = data[keys == k]
-                rows.append((int(k), len(part), part.nbytes, len(zlib.compress(part.tobytes(), 1)), sum(len(zlib.compress(np.ascontiguousarray(part[:, j]).tobytes(), 1)) for j in range(part.shape[1])), len(encode(part[:, 0]))))
+                rows.append((int(k), len(part), part.nbytes, len(lzf(part.tobytes())), sum(len(lzf(np.ascontiguousarray(part[:, j]).tobytes())) for j in range(part.shape[1])), len(encode(part[:, 0]))))
             names = [key, "n", "raw", "row_bytes", "column_bytes", "varint_bytes"]
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows, strict=True)] if rows else [pa.array([], pa.int64())] * 6, names)
 

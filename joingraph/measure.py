@@ -3,8 +3,11 @@
 from __future__ import annotations
 
 import statistics
+import subprocess
+import sys
 import time
 from collections.abc import Callable
+from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -36,10 +39,39 @@ def step_table(spark: SparkSession, logs: list[StepLog]) -> DataFrame:
 
 
 def model_bytes(logs: list[StepLog], id_bytes: float = 6.0, payload: int = 8) -> list[float]:
-    """Bytes that each step moves: mirrors out and messages back."""
+    """Bytes that each step moves: mirrors out and messages back; `id_bytes` as measured by id_bytes()."""
     return [(x.mirrors_shipped + x.messages) * (id_bytes + payload) for x in logs]
 
 
+def bytes_moved(g: PropertyGraph, logs: list[StepLog], payload: int = 8) -> list[float]:
+    """model_bytes() with the variable-length size of the ids that the graph's routing ships."""
+    return model_bytes(logs, id_bytes(g.routed()), payload)
+
+
+def layout_bytes(g: PropertyGraph) -> dict[str, int]:
+    """Bytes of each table of the graph's layout, as written, and how often each was built; tables that
+    graphs share count once for all of them."""
+    lay = g.layout
+    held = {"placed": lay.placed, "routing": lay.routing} | {f"adjacency_{k}": v for k, v in lay.adjacency.items()}
+    out = {k: int(v._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()) for k, v in held.items() if v is not None}
+    return out | {f"{k}_builds": n for k, n in lay.builds.items()}
+
+
+def scaling(query: str, where: str, cores: tuple[int, ...] = (1, 2, 4)) -> dict[int, float]:
+    """Seconds of a named query on local sessions of so many cores, each in a process of its own, the
+    first run of which warms up."""
+    root, out = Path(__file__).resolve().parents[1], {}
+    code = (
+        "import sys, time; from pyspark.sql import SparkSession; import __spark_entry__ as e; n, q, d = sys.argv[1:];"
+        "s = SparkSession.builder.master(f'local[{n}]').config('spark.sql.shuffle.partitions', n).config('spark.ui.enabled', 'false').getOrCreate();"
+        "run = lambda: e.queries()[q](s, d).write.format('noop').mode('overwrite').save(); run(); t = time.perf_counter(); run(); print('seconds', time.perf_counter() - t)"
+    )
+    for n in cores:
+        done = subprocess.run([sys.executable, "-c", code, str(n), query, where], cwd=root, capture_output=True, text=True, check=True)
+        out[n] = float(done.stdout.split("seconds")[-1])
+    return out
+
+
 def communication(g: PropertyGraph, parts: list[int], placements: list[str]) -> DataFrame:
     """Mirrors and balance of each placement at each number of partitions."""
     out = None

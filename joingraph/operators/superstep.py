@@ -295,7 +295,7 @@ class _Loop:
     def _merge(self, state: DataFrame, counted: Observation | None) -> DataFrame:
         """Kept mirrors with the changed vertices' attributes in place of the old ones.  Activity is an
         attribute too: a vertex that went to sleep or woke up is shipped like a changed one."""
-        moved = F.col("changed") | F.col("active")
+        moved = F.col("changed") if self.p.all_send else F.col("changed") | F.col("active")
         delta = self._ship(state, moved, counted).select("pid", "id", *[F.col(c).alias(f"n_{c}") for c in self.columns], F.col("active").alias("n_active"), F.lit(True).alias("new_"))
         both = self.mirrors.join(delta.hint("shuffle_hash"), ["pid", "id"], "left")
         take = [F.when(F.col("new_"), F.col(f"n_{c}")).otherwise(F.col(c)).alias(c) for c in self.columns]
