@@ -303,7 +303,8 @@ class PropertyGraph:
             edges = cut(self.edges)  # counted and placed from one copy
             lay.parts = lay.parts or parts_for(self.spark, edges.count())
             with_pid = edges.withColumn("pid", F.pmod(lay.placement.pid(lay.parts), F.lit(lay.parts)).cast("int"))
-            lay.placed = cut(with_pid.repartitionById(lay.parts, F.col("pid")).sortWithinPartitions("pid", "src"))
+            with loop_settings(self.spark, lay.parts):  # adaptive plans do not tell how their rows are dealt
+                lay.placed = cut(with_pid.repartitionById(lay.parts, F.col("pid")).sortWithinPartitions("pid", "src"))
             lay._built("placed")
         return lay.placed
 
@@ -313,7 +314,8 @@ class PropertyGraph:
             return lay.base.routed()
         if lay.routing is None:
             placed = self.placed()
-            lay.routing = cut(routing(placed).repartition(lay.parts, "id").sortWithinPartitions("id"))
+            with loop_settings(self.spark, lay.parts or 1):
+                lay.routing = cut(routing(placed).repartition(lay.parts, "id").sortWithinPartitions("id"))
             lay._built("routing")
         return lay.routing
 
@@ -327,7 +329,8 @@ class PropertyGraph:
             n = F.count(F.lit(1)).over(Window.partitionBy("pid", side))
             part = F.pmod(F.xxhash64("src" if side == "dst" else "dst", F.lit(11)), F.ceil(n / F.lit(chunk)))
             grouped = placed.withColumn("part_", part).groupBy("pid", side, "part_").agg(F.collect_list(F.struct(*rest)).alias("nbrs")).drop("part_")
-            lay.adjacency[side] = cut(grouped.repartitionById(lay.parts, F.col("pid")).sortWithinPartitions("pid", side))
+            with loop_settings(self.spark, lay.parts or 1):  # grouped where the edges lie
+                lay.adjacency[side] = cut(grouped.sortWithinPartitions("pid", side))
             lay._built("adjacency")
         return lay.adjacency[side]
 

@@ -21,7 +21,7 @@ def cut(df: DataFrame, eager: bool = True) -> DataFrame:
     Only a local session may leave the folder unset (tests); it then gets a temporary one.
     """
     _folder(df.sparkSession)
-    return _measured(df.checkpoint(eager)) if eager else df.checkpoint(eager)
+    return _measured(df.checkpoint(True), df) if eager else df.checkpoint(False)
 
 
 def _folder(spark: SparkSession) -> str:
@@ -39,11 +39,13 @@ def shared_folder(spark: SparkSession, name: str) -> str:
     return f"{_folder(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def _measured(held: DataFrame) -> DataFrame:
-    """`held` with the size of its checkpoint files as its size.
+def _measured(held: DataFrame, source: DataFrame) -> DataFrame:
+    """`held`, the checkpoint of `source`, with the size of its files as its size.
 
     A checkpoint keeps the planner's estimate of the plan that it replaces, and a join's estimate is
-    the product of its sides: in a loop the number's length would double each step.
+    the product of its sides: in a loop the number's length would double each step.  Its columns are
+    those of the plan that ran, since the partitioning is told in them: where the optimizer has taken
+    a needless alias away, the columns as first named would not be found in it.
     """
     spark, jvm = held._jdf.sparkSession(), held.sparkSession._jvm
     plan = held._jdf.queryExecution().logical()
@@ -52,7 +54,9 @@ def _measured(held: DataFrame) -> DataFrame:
     none = jvm.scala.Option.empty()
     # the statistics of a range of as many bytes: the planner's numbers cannot be made from here
     stats = held.sparkSession.range(max(1, size // 8))._jdf.queryExecution().optimizedPlan().stats()
-    same = jvm.org.apache.spark.sql.execution.LogicalRDD(plan.output(), plan.rdd(), plan.outputPartitioning(), plan.outputOrdering(), False, none, spark, jvm.scala.Option.apply(stats), none)
+    ran = source._jdf.queryExecution().executedPlan()
+    output = ran.output() if list(ran.schema().fieldNames()) == held.columns else plan.output()
+    same = jvm.org.apache.spark.sql.execution.LogicalRDD(output, plan.rdd(), plan.outputPartitioning(), plan.outputOrdering(), False, none, spark, jvm.scala.Option.apply(stats), none)
     return DataFrame(jvm.org.apache.spark.sql.classic.Dataset.ofRows(spark, same), held.sparkSession)
 
 

@@ -7,11 +7,13 @@ from joingraph.functions import codec
 from joingraph.functions.ids import assign_ids, mix
 from joingraph.graph import GraphError, PropertyGraph, integrity_report
 from joingraph.operators.components import connected_components, hop_distance
-from joingraph.operators.pagerank import pagerank
+from joingraph.operators import superstep
+from joingraph.operators.pagerank import pagerank, weighted
 from joingraph.operators.structure import coarsen, count_where, fold_messages, k_core, label_propagation, triangle_count
-from joingraph.operators.superstep import Plan
+from joingraph.operators.superstep import Plan, Program
 from joingraph.plans.placement import grid_shape, input_blocks, placement_stats, routing, rules
-from joingraph.recovery import Recovery
+from joingraph.plans.session import loop_settings
+from joingraph.recovery import Recovery, cut
 from pyspark.sql import functions as F
 
 
@@ -177,6 +179,69 @@ def test_recovery(random_graph, mode):
     assert {r.id: r["rank"] for r in got.collect()} == pytest.approx(want, abs=1e-12)
 
 
+def bits(df):
+    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()).bit_length()
+
+
+def test_planner_numbers_stay_short_in_loops(spark):
+    """Sixty joins of a state with itself: the size the planner assumes does not grow with the steps."""
+    state = cut(spark.range(61).select("id", F.lit(1).alias("x")))
+    seen = []
+    for _ in range(60):
+        state = cut(state.join(state.withColumnRenamed("x", "y"), "id").select("id", (F.col("x") + 0 * F.col("y")).alias("x")))
+        seen.append(bits(state))
+    assert set(seen) == {seen[0]} and seen[0] < 20 and state.count() == 61
+
+
+def test_a_cut_keeps_partitioning(spark):
+    with loop_settings(spark, 3):
+        state = cut(spark.range(100).repartition(3, "id").sortWithinPartitions("id"))
+        plan = state.groupBy("id").count()._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and "Sort " not in plan
+
+
+def test_a_step_moves_mirrors_and_messages_only(spark, random_graph):
+    """Two exchanges in a PageRank step, and edges in neither; none where no attribute is read but messages."""
+    w = weighted(random_graph)
+    program = Program(init={"rank": F.lit(1.0)}, to_dst=lambda t: t.src.rank * t.edge.w, agg={"s": F.sum}, receive={"rank": 0.15 + 0.85 * F.coalesce("msg_s", F.lit(0.0))}, idle="run", all_send=True)
+    loop = superstep._Loop(w, program, Plan(counts=False))
+    with loop_settings(spark, loop.parts):
+        state = cut(w.vertices.select("id", F.lit(1.0).alias("rank"), F.lit(True).alias("active"), F.lit(True).alias("changed")).repartition(loop.parts, "id").sortWithinPartitions("id"))
+        new = loop._receive(state, loop._messages(loop._views(state, loop._ship(state, None, None), "seq", [])))
+        plan = new._jdf.queryExecution().executedPlan().toString()
+    assert sum("Exchange" in line and "ReusedExchange" not in line for line in plan.split("\n")) == 2, plan
+
+
+@pytest.mark.parametrize("first", ["graph", "mask"])
+def test_mask_and_graph_share_a_layout(spark, first):
+    g = graph(spark, [0, 1, 2, 3], [(0, 1, 1), (1, 2, 0), (2, 3, 1)], edge="src long, dst long, keep int", parts=2)
+    mask = g.subgraph(edges=lambda t: t.edge.keep == 1, restrict="mask")
+    (g if first == "graph" else mask).placed()
+    for plan in (Plan(counts=False), Plan(scan="index", counts=False), Plan(scan="auto", sparse=1.0, counts=False)):
+        assert pairs(connected_components(mask, plan=plan)[0], "id", "label") == [(0, 0), (1, 0), (2, 2), (3, 2)]
+        assert pairs(connected_components(g, plan=plan)[0], "id", "label") == [(0, 0), (1, 0), (2, 0), (3, 0)]
+    hops = lambda x: pairs(hop_distance(x, x.vertices.where("id = 0"))[0], "id", "hops")
+    assert hops(mask) == [(0, 0), (1, 1), (2, None), (3, None)] and hops(g) == [(k, k) for k in range(4)]
+    deeper = mask.subgraph(F.col("id") != 0, restrict="mask")
+    assert pairs(connected_components(deeper)[0], "id", "label") == [(1, 1), (2, 2), (3, 2)]
+    assert g.layout.builds["placed"] == 1 and "placed" not in mask.layout.builds and mask.layout.builds["marked"] == 1
+
+
+def test_sparse_steps_open_few_files(spark):
+    n = 400
+    g = graph(spark, list(range(n)), [(k, k + 1) for k in range(n - 1)], parts=2)
+    hops, logs = hop_distance(g, g.vertices.where("id = 0"), max_steps=4, plan=Plan(scan="auto"))
+    assert [x.scan for x in logs] == ["index"] * 4 and all(x.rows_read < n / 8 and x.edges_scanned == 1 for x in logs)
+    assert hops.where("hops = 4").first().id == 4
+
+
+def test_lzf():
+    rng = np.random.default_rng(2)
+    for data in (b"", b"a", b"abc" * 400, bytes(rng.integers(0, 3, 5000, dtype=np.uint8)), bytes(rng.integers(0, 256, 3000, dtype=np.uint8)), bytes(20000)):
+        assert codec.unlzf(codec.lzf(data)) == data
+    assert len(codec.lzf(bytes(20000))) < 400
+
+
 def test_placement(spark, random_graph):
     assert [grid_shape(p) for p in (4, 8, 32, 7)] == [(2, 2), (2, 4), (4, 8), (1, 7)]
     for name, rule in rules(portable=True).items():
