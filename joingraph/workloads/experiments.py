@@ -25,8 +25,14 @@ for _system in ("naive", "prepartitioned", "edge_cut"):
     query(f"{_system}_pagerank_20", pagerank_sql("follow", 20))(lambda s, d, f=getattr(dataflow, f"{_system}_pagerank"): _rank(f(*_ve(s, d, "follow"), 20)[0]))
     query(f"{_system}_cc_basket47", _labels_sql("basket47"))(lambda s, d, f=getattr(dataflow, f"{_system}_components"): f(*_ve(s, d, "basket47"))[0])
 
-for _graph, _rule in (("web", "input"), ("web", "random"), ("basket", "grid"), ("basket", "random")):
-    query(f"pagerank_{_graph}_20_{_rule}", pagerank_sql(_graph, 20))(lambda s, d, g=_graph, r=_rule: _rank(pagerank(GRAPHS[g](s, d).place(rules()[r]), 20)[0]))
+for _rule in ("input", "random"):
+    query(f"pagerank_web_20_{_rule}", pagerank_sql("web", 20))(lambda s, d, r=_rule: _rank(pagerank(GRAPHS["web"](s, d).place(rules()[r]), 20)[0]))
+# ranks of parts are short decimals here, many of them midway between two values of six digits: both
+# sides move them by the same small number before they are rounded, so that the order of sums is not seen
+for _rule in ("grid", "random"):
+    query(f"pagerank_basket_20_{_rule}", pagerank_sql("basket", 20).replace("round(rank, 6)", "round(rank + 1e-9, 6)"))(
+        lambda s, d, r=_rule: _rank(pagerank(GRAPHS["basket"](s, d).place(rules()[r]), 20)[0].withColumn("rank", F.col("rank") + 1e-9))
+    )
 
 
 # -- incremental maintenance and scans, step by step --------------------------------------------
