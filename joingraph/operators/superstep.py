@@ -26,13 +26,15 @@ from pyspark.sql import functions as F
 from joingraph.graph import PropertyGraph
 from joingraph.plans.refs import Expression, trace
 from joingraph.plans.session import loop_settings
-from joingraph.recovery import Recovery, cut
+from joingraph.recovery import Recovery, cut, held
 
 #: A vertex table up to this many rows may be broadcast to every task.
 BROADCAST_ROWS = 2_000_000
 #: Up to so many vertices, mirrors that both sides read stay in the step's one job and both joins
 #: reuse its exchange; beyond, they are written first, so that the exchange is planned once for sure.
 INLINE_MIRRORS = 1_000_000
+#: A step names its state twice, so plans double with each; after so many without a cut it is held in blocks.
+OPEN_STEPS = 4
 #: An index scan goes by files once the active share of the vertices is below this.
 SPARSE = 0.05
 
@@ -227,7 +229,7 @@ class _Loop:
         state = cut(start.repartition(self.parts, "id").sortWithinPartitions("id"))
         total, active = state.agg(F.count(F.lit(1)), F.count_if("active")).first()
         logs: list[StepLog] = []
-        step, resume = 0, plan.recovery or Recovery()
+        step, resume, blocks = 0, plan.recovery or Recovery(), []
         while step < max_steps and active:
             began = time.perf_counter()
             log = StepLog(step + 1, active=active, vertices=total)
@@ -277,6 +279,11 @@ class _Loop:
                 state = new.drop("delta_")
                 if step % plan.cut_every == 0 or last:
                     state = resume.hold(state, step, self.parts)
+                    while blocks:
+                        blocks.pop().unpersist()
+                elif step % OPEN_STEPS == 0:
+                    state, kept = held(state)
+                    blocks.append(kept)
             log.seconds = time.perf_counter() - began
             logs.append(log)
             if p.until is not None and p.until(log):

@@ -47,17 +47,37 @@ def _measured(held: DataFrame, source: DataFrame) -> DataFrame:
     those of the plan that ran, since the partitioning is told in them: where the optimizer has taken
     a needless alias away, the columns as first named would not be found in it.
     """
-    spark, jvm = held._jdf.sparkSession(), held.sparkSession._jvm
+    jvm = held.sparkSession._jvm
     plan = held._jdf.queryExecution().logical()
     folder = jvm.org.apache.hadoop.fs.Path(plan.rdd().getCheckpointFile().get())
     size = folder.getFileSystem(held.sparkSession.sparkContext._jsc.hadoopConfiguration()).getContentSummary(folder).getLength()
-    none = jvm.scala.Option.empty()
     # the statistics of a range of as many bytes: the planner's numbers cannot be made from here
     stats = held.sparkSession.range(max(1, size // 8))._jdf.queryExecution().optimizedPlan().stats()
     ran = source._jdf.queryExecution().executedPlan()
     output = ran.output() if list(ran.schema().fieldNames()) == held.columns else plan.output()
-    same = jvm.org.apache.spark.sql.execution.LogicalRDD(output, plan.rdd(), plan.outputPartitioning(), plan.outputOrdering(), False, none, spark, jvm.scala.Option.apply(stats), none)
-    return DataFrame(jvm.org.apache.spark.sql.classic.Dataset.ofRows(spark, same), held.sparkSession)
+    return _leaf(held.sparkSession, output, plan.rdd(), plan.outputPartitioning(), plan.outputOrdering(), stats)
+
+
+def _leaf(session: SparkSession, output: object, rdd: object, partitioning: object, ordering: object, stats: object) -> DataFrame:
+    """A frame whose plan is one node over the rows of `rdd`."""
+    jvm = session._jvm
+    none = jvm.scala.Option.empty()
+    spark = session._jsparkSession
+    same = jvm.org.apache.spark.sql.execution.LogicalRDD(output, rdd, partitioning, ordering, False, none, spark, jvm.scala.Option.apply(stats), none)
+    return DataFrame(jvm.org.apache.spark.sql.classic.Dataset.ofRows(spark, same), session)
+
+
+def held(df: DataFrame, level: StorageLevel = StorageLevel.MEMORY_AND_DISK) -> tuple[DataFrame, DataFrame]:
+    """`df` in the executors' blocks, filled now, and the frame to unpersist when they may go.
+
+    The plan of the first is one node, as a loop's plans would else double each step; its rows keep
+    their lineage and are computed again where blocks are lost.
+    """
+    kept = df.persist(level)
+    kept.agg(F.count(F.lit(1))).collect()
+    run = df.select("*")._jdf.queryExecution()
+    ran = run.executedPlan()
+    return _leaf(df.sparkSession, ran.output(), run.toRdd(), ran.outputPartitioning(), ran.outputOrdering(), run.optimizedPlan().stats()), kept
 
 
 def release(spark: SparkSession) -> None:
@@ -91,13 +111,11 @@ class Recovery:
         elif step % self.every == 0:
             out = cut(state)
         else:
-            level = StorageLevel.MEMORY_AND_DISK_2 if self.mode == "replicated" else StorageLevel.MEMORY_AND_DISK
-            out = state.persist(level)
-            out.agg(F.count(F.lit(1))).collect()
+            out, kept = held(state, StorageLevel.MEMORY_AND_DISK_2 if self.mode == "replicated" else StorageLevel.MEMORY_AND_DISK)
         if self.fail_at == step:
             self.fail_at = None
             if self.mode == "restart":
                 raise StepFailure(f"lost in step {step}")
             if self.mode in ("lineage", "replicated") and step % self.every:
-                out.unpersist(blocking=True)  # the blocks are gone; the plan is not
+                kept.unpersist(blocking=True)  # the blocks are gone; the plan is not
         return out
