@@ -4,8 +4,9 @@ Rows of equal text form one atomic group.  A node that is to hold m shards is cu
 quantile m1 / m (m1 = m // 2) along the dimension whose values, scaled to the whole table's range,
 spread widest in it; equal values are told apart by the group's hash, so a cut can fall inside the
 rows of one source.  A cut takes two counting passes over the groups (16 bits of the value, then 16
-bits of the hash); only one row for each node comes to the driver.  A group heavier than a shard's
-share gets a shard of its own, and the tree shares out the rest.
+bits of the hash).  Each group carries its node; one row for each node comes to the driver, and goes
+back as a broadcast table of cuts, so plans do not grow with the leaves.  A group heavier than a
+shard's share gets a shard of its own, and the tree shares out the rest.
 
 Defined results: a null text has no bytes and groups with the empty text; null metadata counts as
 the least value; repeated rows get slots of their own; an empty table gives no rows.
@@ -13,8 +14,7 @@ the least value; repeated rows get slots of their own; an empty table gives no r
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
-from functools import reduce
+import json
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -25,16 +25,17 @@ BINS = 1 << 16
 ROWS_PER_SLOT_RUN = 50_000
 
 
-@dataclass
-class _Node:
-    """Part of the groups: the conditions on its path, and the shards [first, first + shards)."""
+#: Levels between two cuts of the groups' lineage.
+LEVELS_TO_A_CUT = 6
 
-    first: int
-    shards: int
-    path: list[Column] = field(default_factory=list)
 
-    def holds(self) -> Column:
-        return reduce(lambda a, b: a & b, self.path, F.lit(True))
+def _rows(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    """`rows` as a frame, one for each node or shard at most, for a broadcast.  They come as one JSON
+    literal, so a plan does not grow with their number."""
+    names = [x.split()[0] for x in schema.split(", ")]
+    literal = F.lit(json.dumps([dict(zip(names, r, strict=True)) for r in rows]))
+    kind = ", ".join(":".join(x.split()) for x in schema.split(", "))
+    return F.broadcast(spark.range(1).select(F.inline(F.from_json(literal, f"array<struct<{kind}>>"))))
 
 
 def text_dims(lang: str = "lang", source: str = "source", n_chars: str = "n_chars") -> dict[str, Column]:
@@ -43,42 +44,41 @@ def text_dims(lang: str = "lang", source: str = "source", n_chars: str = "n_char
     return {"lang": ordinal(lang), "source": ordinal(source), "n_chars": F.coalesce(F.log1p(F.col(n_chars).cast("double")), F.lit(0.0))}
 
 
-def _pick(groups: DataFrame, nodes: list[_Node], bin_of: list[Column], before: list[float], target: list[float]) -> dict[int, tuple[int, float, float]]:
-    """For each node the first bin at which its running weight reaches the target: (bin, weight
-    before it, weight with it)."""
-    if not nodes:
-        return {}
-    case = lambda cols: F.coalesce(*[F.when(n.holds(), c) for n, c in zip(nodes, cols, strict=True)])
-    binned = groups.select(case([F.lit(i) for i in range(len(nodes))]).alias("node"), case(bin_of).alias("bin"), "weight").where("node IS NOT NULL AND bin IS NOT NULL")
-    sums = binned.groupBy("node", "bin").agg(F.sum("weight").alias("w"))
+def _pick(binned: DataFrame) -> dict[int, tuple[int, float, float]]:
+    """For each node the first bin at which its running weight reaches the goal: (bin, weight before
+    it, weight with it).  `binned`: node, bin, weight, before (running weight at the start), goal."""
+    sums = binned.groupBy("node", "bin", "before", "goal").agg(F.sum("weight").alias("w"))
     run = F.sum("w").over(Window.partitionBy("node").orderBy("bin").rowsBetween(Window.unboundedPreceding, 0))
-    start = F.element_at(F.array(*map(F.lit, before)), F.col("node") + 1)
-    goal = F.element_at(F.array(*map(F.lit, target)), F.col("node") + 1)
-    hit = sums.withColumn("upto", run + start).where(F.col("upto") >= goal)
+    hit = sums.withColumn("upto", run + F.col("before")).where(F.col("upto") >= F.col("goal"))
     rows = hit.groupBy("node").agg(F.min_by(F.struct("bin", "w", "upto"), F.col("bin")).alias("b")).collect()
     return {r.node: (r.b.bin, r.b.upto - r.b.w, r.b.upto) for r in rows}
 
 
-def _split(groups: DataFrame, nodes: list[_Node], dims: list[str]) -> list[_Node]:
-    wide = [n for n in nodes if n.shards > 1]
-    case = F.coalesce(*[F.when(n.holds(), F.lit(i)) for i, n in enumerate(wide)])
-    spans = groups.groupBy(case.alias("node")).agg(F.sum("weight").alias("w"), *[f(d).alias(f"{f.__name__}_{d}") for d in dims for f in (F.min, F.max)]).collect()
-    of = {r.node: r for r in spans if r.node is not None}
-    full = [i for i in range(len(wide)) if i in of]
-    axis = {i: max(dims, key=lambda d, r=of[i]: (r[f"max_{d}"] - r[f"min_{d}"], -dims.index(d))) for i in full}
-    live = [wide[i] for i in full]
-    value = [F.col(axis[i]) for i in full]
-    target = [float(of[i].w) * (wide[i].shards // 2) / wide[i].shards for i in full]
-    first = _pick(groups, live, value, [0.0] * len(live), target)
+def _split(groups: DataFrame, wide: dict[int, int], dims: list[str]) -> tuple[DataFrame, dict[int, int]]:
+    """`groups` with the nodes of `wide` (number of shards by first shard) cut in two, and the nodes
+    that are still to be cut.  A node is named by its first shard."""
+    spark = groups.sparkSession
+    spans = groups.groupBy("node").agg(F.sum("weight").alias("w"), *[f(d).alias(f"{f.__name__}_{d}") for d in dims for f in (F.min, F.max)]).collect()
+    of = {r.node: r for r in spans if r.node in wide}
+    axis = {i: max(range(len(dims)), key=lambda k, r=r: (r[f"max_{dims[k]}"] - r[f"min_{dims[k]}"], -k)) for i, r in of.items()}
+    goal = {i: float(r.w) * (wide[i] // 2) / wide[i] for i, r in of.items()}
+    value = F.get(F.array(*dims), F.col("axis"))
     tail = F.shiftrightunsigned(F.col("h"), 48).cast("int")
-    second = _pick(groups, live, [F.when(v == first[i][0], tail) for i, v in enumerate(value)], [first[i][1] for i in range(len(live))], target)
-    out = [n for n in nodes if n.shards == 1]
-    for i, (n, v) in enumerate(zip(live, value, strict=True)):
-        low, high, m1 = second[i][1], second[i][2], n.shards // 2
-        edge = second[i][0] + (high - target[i] <= target[i] - low)  # the nearer side of the last bin
-        left = (v < first[i][0]) | ((v == first[i][0]) & (tail < int(edge)))
-        out += [_Node(n.first, m1, [*n.path, left]), _Node(n.first + m1, n.shards - m1, [*n.path, ~left])]
-    return out
+    start = _rows(spark, [(i, axis[i], 0.0, goal[i]) for i in of], "node int, axis int, before double, goal double")
+    first = _pick(groups.join(start, "node").withColumn("bin", value))
+    inner = _rows(spark, [(i, axis[i], first[i][0], first[i][1], goal[i]) for i in of], "node int, axis int, edge int, before double, goal double")
+    second = _pick(groups.join(inner, "node").where(value == F.col("edge")).withColumn("bin", tail))
+    cuts, left = [], {}
+    for i, (at, low, high) in second.items():
+        right = i + wide[i] // 2
+        nearer = at + (high - goal[i] <= goal[i] - low)  # the nearer side of the last bin
+        cuts.append((i, axis[i], first[i][0], int(nearer), right))
+        left |= {i: wide[i] // 2, right: wide[i] - wide[i] // 2}
+    sides = _rows(spark, cuts, "node int, axis int, edge int, nearer int, right int")
+    stays = (value < F.col("edge")) | ((value == F.col("edge")) & (tail < F.col("nearer")))
+    node = F.when(F.col("right").isNull() | stays, F.col("node")).otherwise(F.col("right"))
+    out = groups.join(sides, "node", "left").select(*[node.alias(c) if c == "node" else c for c in groups.columns])
+    return out, {i: m for i, m in left.items() if m > 1}
 
 
 def kd_shards(docs: DataFrame, dims: dict[str, Column], shards: int | None = None, target_bytes: int | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -101,13 +101,17 @@ def kd_shards(docs: DataFrame, dims: dict[str, Column], shards: int | None = Non
         if share > 1 and r.weight * share > left:
             alone.append(r)
             left, share = left - r.weight, share - 1
-    own = F.coalesce(*[F.when((F.col("h") == r.h) & (F.col("text_crc32") == r.text_crc32) & (F.col("size") == r["size"]), F.lit(i)) for i, r in enumerate(alone)], F.lit(-1))
-    rest = groups.withColumn("own", own)
-    nodes = [_Node(len(alone), share, [F.col("own") < 0])]
-    while any(n.shards > 1 for n in nodes):
-        nodes = _split(rest, nodes, list(named))
-    leaf = F.coalesce(F.when(F.col("own") >= 0, F.col("own")), *[F.when(n.holds(), F.lit(n.first)) for n in nodes], F.lit(shards - 1))
-    placed = rows.join(rest.select("h", "text_crc32", "size", leaf.cast("int").alias("shard")), ["h", "text_crc32", "size"])
+    key = ["h", "text_crc32", "size"]
+    own = _rows(docs.sparkSession, [(r.h, r.text_crc32, r["size"], i) for i, r in enumerate(alone)], "h long, text_crc32 long, size long, own int")
+    mine = groups.join(own, key, "left")
+    given = mine.where("own IS NOT NULL").select(*key, F.col("own").alias("shard"))
+    tree = mine.where("own IS NULL").drop("own").withColumn("node", F.lit(len(alone)))
+    wide, level = ({len(alone): share} if share > 1 else {}), 0
+    while wide:
+        tree, wide = _split(tree, wide, list(named))
+        level += 1
+        tree = cut(tree) if wide and level % LEVELS_TO_A_CUT == 0 else tree
+    placed = rows.join(given.unionAll(tree.select(*key, F.col("node").alias("shard"))), key)
 
     # slots: rows are numbered in runs of bounded length, and runs start where the ones before end
     runs = max(64, -(-int(bounds.n) // ROWS_PER_SLOT_RUN))
