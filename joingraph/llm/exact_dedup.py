@@ -2,9 +2,10 @@
 digests of the history; what it does not hold is grouped on its own.
 
 The index is a table with one row for each digest shard, so it can be stored and probed by later
-batches.  A shard's slots hold the whole digest, the winner's id and the number of rows, and a
-lookup counts only if all 32 bytes agree.  Shards follow a digest prefix and number in proportion
-to the distinct digests, so each one fits a task at any size.
+batches, which read the hash's levels and do not build it again.  A shard's slots hold the whole
+digest, the winner's id and the number of rows, and a lookup counts only if all 32 bytes agree.
+Shards follow a digest prefix and number in proportion to the distinct digests, so each one fits a
+task at any size.
 
 Defined results: a null text counts as empty; rows with a null id never win against others; of
 repeated rows (equal id and text) one stays; an empty table gives no rows.
@@ -29,18 +30,40 @@ class PerfectHash:
     """Levels of bit arrays: a key rests in the first level where no other key shares its bit, and
     its slot is the number of set bits before its own."""
 
+    size = 0
+
     def __init__(self, keys: np.ndarray):
         self.levels: list[tuple[int, np.ndarray, np.ndarray]] = []
-        at, left = 0, keys
+        left = keys
         while len(left):
             size = max(64, int(GAMMA * len(left)) + 1)
             bit = self._bit(left, len(self.levels), size)
             alone = np.bincount(bit, minlength=size) == 1
-            before = at + np.cumsum(alone) - alone
-            self.levels.append((size, np.packbits(alone, bitorder="little"), before[::64].astype(np.int64)))
-            at += int(alone.sum())
+            self._add(size, np.packbits(alone, bitorder="little"))
             left = left[~alone[bit]]
-        self.size = at
+
+    def _add(self, size: int, bits: np.ndarray) -> None:
+        """One more level; its slots follow those of the levels before it."""
+        at = self.size
+        words = np.zeros(-(-len(bits) // 8) * 8, np.uint8)
+        words[: len(bits)] = bits
+        held = np.bitwise_count(words.view(np.uint64)).astype(np.int64)
+        self.levels.append((size, words, at + np.cumsum(held) - held))
+        self.size = at + int(held.sum())
+
+    def dump(self) -> bytes:
+        """The levels as bytes: each one's size, then its bits."""
+        return b"".join(np.int64(size).tobytes() + words.tobytes() for size, words, _ in self.levels)
+
+    @classmethod
+    def load(cls, body: bytes) -> PerfectHash:
+        out, at = cls(np.zeros((0, 2), np.uint64)), 0
+        while at < len(body):
+            size = int(np.frombuffer(body, np.int64, 1, at)[0])
+            length = -(-size // 64) * 8
+            out._add(size, np.frombuffer(body, np.uint8, length, at + 8))
+            at += 8 + length
+        return out
 
     @staticmethod
     def _bit(keys: np.ndarray, level: int, size: int) -> np.ndarray:
@@ -58,9 +81,7 @@ class PerfectHash:
             bit = self._bit(keys[open_at], level, size)
             hit = (bits[bit >> 3] >> (bit & 7).astype(np.uint8)) & 1 == 1
             at, row = bit[hit], open_at[hit]
-            padded = np.zeros(-(-len(bits) // 8) * 8, np.uint8)
-            padded[: len(bits)] = bits
-            word = padded.view(np.uint64)[at >> 6]
+            word = bits.view(np.uint64)[at >> 6]
             low = word & ((np.uint64(1) << (at & 63).astype(np.uint64)) - np.uint64(1))
             out[row] = before[at >> 6] + np.bitwise_count(low)
             open_at = open_at[~hit]
@@ -91,19 +112,20 @@ def _sharded(groups: DataFrame, shards: int) -> DataFrame:
 
 
 def build_index(history: DataFrame, shards: int) -> DataFrame:
-    """(shard, n, slots): for each shard the distinct digests of `history` (doc_id, digest) in the
-    order of their slots, as 32 bytes of digest, winner and row count each."""
+    """(shard, n, levels, slots): for each shard the perfect hash and, in the order of their slots, the
+    distinct digests of `history` (doc_id, digest), as 32 bytes of digest, winner and row count each."""
 
     def pack(t: pa.Table) -> pa.Table:
         d = _matrix(t.column("digest"))
-        slot = PerfectHash(_keys(d)).slots(_keys(d))
+        perfect = PerfectHash(_keys(d))
+        slot = perfect.slots(_keys(d))
         order = np.empty(len(d), np.int64)
         order[slot] = np.arange(len(d))
         winner = t.column("winner").fill_null(int(NO_ID)).to_numpy().astype(np.int64)
         body = b"".join((d[order].tobytes(), winner[order].tobytes(), t.column("n").to_numpy()[order].astype(np.int64).tobytes()))
-        return pa.table({"shard": pa.array([t.column("shard")[0].as_py()], pa.int32()), "n": pa.array([len(d)], pa.int64()), "slots": pa.array([body], pa.binary())})
+        return pa.table({"shard": pa.array([t.column("shard")[0].as_py()], pa.int32()), "n": pa.array([len(d)], pa.int64()), "levels": pa.array([perfect.dump()], pa.binary()), "slots": pa.array([body], pa.binary())})
 
-    return _sharded(_distinct(history), shards).groupBy("shard").applyInArrow(pack, "shard int, n long, slots binary")
+    return _sharded(_distinct(history), shards).groupBy("shard").applyInArrow(pack, "shard int, n long, levels binary, slots binary")
 
 
 def probe(index: DataFrame, incoming: DataFrame, shards: int) -> DataFrame:
@@ -117,7 +139,7 @@ def probe(index: DataFrame, incoming: DataFrame, shards: int) -> DataFrame:
             size, body = left.column("n")[0].as_py(), left.column("slots")[0].as_py()
             held = np.frombuffer(body, np.uint8, size * 32).reshape(-1, 32)
             best, count = np.frombuffer(body, np.int64, size, size * 32).copy(), np.frombuffer(body, np.int64, size, size * 40).copy()
-            slot = PerfectHash(_keys(held)).slots(_keys(own))
+            slot = PerfectHash.load(left.column("levels")[0].as_py()).slots(_keys(own))
             member = (slot >= 0) & (slot < size)
             member[member] = (held[slot[member]] == own[member]).all(axis=1)
             at = slot[member]
