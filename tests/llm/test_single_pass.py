@@ -35,6 +35,13 @@ def test_perfect_hash():
     digests = rng.integers(0, 256, (5000, 32), dtype=np.uint8)
     index = exact_dedup.PerfectHash(exact_dedup._keys(digests))
     assert sorted(index.slots(exact_dedup._keys(digests)).tolist()) == list(range(5000))
+    # the stored form gives every key, held or foreign, the same slot
+    foreign = rng.integers(0, 256, (1000, 32), dtype=np.uint8)
+    stored = exact_dedup.PerfectHash.load(index.dump())
+    assert stored.size == index.size == 5000
+    for some in (digests, foreign):
+        assert stored.slots(exact_dedup._keys(some)).tolist() == index.slots(exact_dedup._keys(some)).tolist()
+    assert exact_dedup.PerfectHash.load(b"").slots(exact_dedup._keys(foreign)).max() == -1
 
 
 def test_exact_dedup(spark):
