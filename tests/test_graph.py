@@ -193,6 +193,17 @@ def test_planner_numbers_stay_short_in_loops(spark):
     assert set(seen) == {seen[0]} and seen[0] < 20 and state.count() == 61
 
 
+def test_rare_cuts_keep_plans_short(random_graph):
+    """Twelve steps with one cut end, with the ranks of twelve cuts, and leave no blocks behind."""
+    blocks = lambda: set(random_graph.spark.sparkContext._jsc.getPersistentRDDs().keySet())
+    random_graph.placed()
+    before = blocks()
+    often, seldom = (dict(pagerank(random_graph, 12, plan=Plan(counts=False, cut_every=k))[0].select("id", "rank").collect()) for k in (1, 12))
+    assert often.keys() == seldom.keys()
+    assert all(abs(often[i] - seldom[i]) < 1e-9 for i in often)
+    assert blocks() <= before
+
+
 def test_a_cut_keeps_partitioning(spark):
     with loop_settings(spark, 3):
         state = cut(spark.range(100).repartition(3, "id").sortWithinPartitions("id"))
