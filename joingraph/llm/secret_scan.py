@@ -38,6 +38,8 @@ MAYBE = r"[A-Za-z0-9+/_\-]{12,}"
 SPACE = r"\x20\x09-\x0D"
 #: Words that join a name and its value and are nobody's neighbours.
 GLUE = r"^([=:>\-|\"'`(\[{,.;*#]*|(?i:is|was|are)[:=]?)$"
+#: First letters of ANNOUNCES: a scan of a whole text tries its alternatives there only.
+INITIALS = "(?=[abcpstABCPST])"
 MASK = "[SECRET]"
 SECRET_FROM = 0.5
 TREES, DEPTH, SEED, FINDINGS = 24, 7, 20, 4000
@@ -210,7 +212,8 @@ def candidates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     place among the document's words, their neighbours, and the text around a value in quotes."""
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.xxhash64(text).alias("twin"), text.alias("text"))
-    rows = rows.withColumn("names", F.col("text").rlike(ANNOUNCES)).where(F.col("names") | F.col("text").rlike(MAYBE))
+    # most texts hold a long run, so the names are looked for once
+    rows = rows.withColumn("names", F.col("text").rlike(INITIALS + ANNOUNCES)).where(F.col("text").rlike(MAYBE) | F.col("names"))
     # each word with the blanks after it, so that any stretch can be put together again
     rows = rows.select("doc_id", "twin", "names", F.split("text", rf"(?<=[{SPACE}])(?=[^{SPACE}])", -1).alias("parts"))
     bare = F.filter(F.transform("parts", lambda x, i: F.struct(i.alias("i"), F.rtrim(x, F.lit(" \t\n\x0b\x0c\r")).alias("word"))), lambda s: ~s.word.rlike(GLUE))
@@ -220,16 +223,19 @@ def candidates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     # two words can make one name
     before = lambda k: F.when(word(k - 1).rlike("(?i)^key") & word(k - 2).rlike("(?i)(api|access)$"), F.concat_ws(" ", word(k - 2), word(k - 1))).otherwise(word(k - 1))
     named = lambda k: F.col("names") & (word(k).rlike(NAME_FIRST) | F.coalesce(before(k).rlike(NAME_LAST), F.lit(False)))
-    hits = F.filter(F.sequence(F.lit(0), F.size("w") - 1), lambda k: word(k).rlike(MAYBE) | named(k))
-    rows = rows.where(F.size("w") > 0).select("doc_id", "twin", "names", "parts", "w", F.explode(hits).alias("k"))
-    k = F.col("k")
-    found = rows.select("doc_id", "twin", "parts", place(k).alias("at"), word(k).alias("word"), before(k).alias("before"), word(k + 1).alias("after"), named(k).alias("named_"), F.coalesce(place(k - 1), place(k)).alias("from_"))
-    joint = F.array_join(F.slice("parts", F.col("from_") + 1, F.col("at") - F.col("from_")), "")
-    rest = F.array_join(F.slice("parts", F.col("at") + 1, F.size("parts")), "")
-    # a quote that opens in this word and closes in a later one
-    opens = F.col("named_") & F.col("word").rlike("^[^\"'`]*([\"'`][^\"'`]*|[\"'`][^\"'`]*[\"'`][^\"'`]*[\"'`][^\"'`]*)$")
-    phrase = F.when(opens, F.coalesce(F.nullif(F.regexp_extract(rest, QUOTED, 0), F.lit("")), F.col("word"))).otherwise(F.col("word"))
-    return found.select("doc_id", "twin", "at", "word", "before", "after", phrase.alias("phrase"), joint.alias("joint"))
+    hits = F.filter(F.transform("w", lambda _, i: i), lambda k: word(k).rlike(MAYBE) | named(k))
+
+    def around(k: Column) -> Column:
+        """What the rest needs of the words, so that no word list leaves its document's row."""
+        joint = F.array_join(F.slice("parts", F.coalesce(place(k - 1), place(k)) + 1, place(k) - F.coalesce(place(k - 1), place(k))), "")
+        rest = F.array_join(F.slice("parts", place(k) + 1, F.size("parts")), "")
+        # a quote that opens in this word and closes in a later one
+        opens = named(k) & word(k).rlike("^[^\"'`]*([\"'`][^\"'`]*|[\"'`][^\"'`]*[\"'`][^\"'`]*[\"'`][^\"'`]*)$")
+        phrase = F.when(opens, F.coalesce(F.nullif(F.regexp_extract(rest, QUOTED, 0), F.lit("")), word(k))).otherwise(word(k))
+        return F.struct(place(k).alias("at"), word(k).alias("word"), before(k).alias("before"), word(k + 1).alias("after"), phrase.alias("phrase"), joint.alias("joint"))
+
+    # a plain explode would bring in a filter on the array's size, which works all words out a second time
+    return rows.select("doc_id", "twin", F.explode_outer(F.transform(hits, around)).alias("x")).where(F.col("x").isNotNull()).select("doc_id", "twin", "x.*")
 
 
 def scan(docs: DataFrame, model: PipelineModel | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
