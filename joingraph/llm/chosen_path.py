@@ -7,11 +7,15 @@ first in a hash order of its own path, and every document follows both.  A bucke
 the embedded sets once it is small, once a split has left it nearly whole (its documents agree
 almost everywhere, so more splits would not part them), or at DEPTH.  Runs repeat until a pair at
 the threshold is missed with a chance below 1 - RECALL, were it split DEPTH times in each.  Buckets
-that stay large are brute-forced block against block, so no bucket is ever one task's.
+that stay large are brute-forced in blocks, so no bucket is ever one task's: first each block within
+itself, dealt anew in each run, then, where a bucket's documents are not all connected by now, those
+outside its largest part against all of it.
 
-A bucket emits a spanning forest of its likely pairs, never the pairs.  All documents connected by
-likely pairs form a cluster; within clusters each pair of classes (equal sets) is compared once,
-exactly, on the whole n-gram sets, again block against block.  Links are counted there, with copies.
+A task emits a spanning forest of its likely pairs, never the pairs, and what is connected already
+counts as one there.  All documents connected by likely pairs form a cluster; within clusters each
+pair of classes (equal sets) is compared once, exactly, on the whole n-gram sets, block against
+block.  Links are counted there, with copies.  No document is in more than GRID blocks' pairs a side,
+so the rows moved and made are linear in a group's size; the comparisons inside a task are not.
 
 Defined results: a null, empty or blank text has no n-grams, and so a class of its own and no links;
 a text of fewer words than n is one n-gram; repeated rows are copies; null ids come last.
@@ -42,6 +46,8 @@ WHOLE = 0.9
 SLACK = 0.25
 #: Documents compared exactly in one block, and documents of small clusters in one task.
 EXACT_BLOCK, TASK_DOCS = 256, 2000
+#: Blocks that a bucket or cluster is dealt to at most when all are compared with all; larger ones go tile by tile.
+GRID = 16
 SKETCHED = "doc_id long, key long, twin long, cls long, n long, sketch binary"
 
 
@@ -119,14 +125,50 @@ def _forest(same: np.ndarray) -> np.ndarray:
         label = new
 
 
+def _least(src: np.ndarray, dst: np.ndarray, n: int) -> np.ndarray:
+    """Least member of each node's component, of n nodes with these edges."""
+    label = np.arange(n)
+    while len(src):
+        a, b = label[src], label[dst]
+        apart = a != b
+        src, dst, a, b = src[apart], dst[apart], a[apart], b[apart]
+        np.minimum.at(label, np.maximum(a, b), np.minimum(a, b))
+        while (label[label] != label).any():
+            label = label[label]
+    return label
+
+
+def _tiles(mine: np.ndarray, cross: bool, most: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Rows of two blocks (`cross`) or of one in pieces of about `most`, each with what it is compared
+    with; nothing: with itself."""
+    cut_up = lambda x: np.array_split(x, max(1, round(len(x) / most)))
+    if cross:
+        low = mine == mine.min()
+        others = cut_up(np.flatnonzero(~low))
+        yield from ((x, y) for x in cut_up(np.flatnonzero(low)) for y in others if len(y))
+        return
+    pieces = cut_up(np.arange(len(mine)))
+    for k, x in enumerate(pieces):
+        yield x, x[:0]
+        yield from ((x, y) for y in pieces[k + 1 :])
+
+
+def _across(one: np.ndarray, other: np.ndarray) -> np.ndarray:
+    """Which pairs of the rows of a tile, end to end, are to be compared."""
+    second = np.arange(len(one) + len(other)) >= len(one)
+    return second[:, None] != second[None, :] if len(other) else ~np.eye(len(one), dtype=bool)
+
+
 def _likely(floor: int):
+    """A spanning forest of the likely pairs of all blocks of a task, between the labels of the rows."""
+
     def run(t: pa.Table) -> pa.Table:
-        src, dst = [], []
+        src, dst = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
         node = t.column("node").to_numpy()
         left, right = t.column("i").to_numpy(), t.column("j").to_numpy()
-        mine, cls = t.column("b").to_numpy(), t.column("cls").to_numpy()
+        mine, label = t.column("b").to_numpy(), t.column("label").to_numpy()
         sketch = np.frombuffer(b"".join(t.column("sketch").to_pylist()), "<u4").reshape(-1, POSITIONS).astype(np.uint16)
-        order = np.lexsort((cls, right, left, node))
+        order = np.lexsort((label, right, left, node))
         change = np.ones(len(order), bool)
         change[1:] = (node[order][1:] != node[order][:-1]) | (left[order][1:] != left[order][:-1]) | (right[order][1:] != right[order][:-1])
         edge = np.append(np.flatnonzero(change), len(order))
@@ -134,28 +176,59 @@ def _likely(floor: int):
             own = order[a:b]
             if b - a < 2:
                 continue
-            s = np.ascontiguousarray(sketch[own].T)
-            agree = np.zeros((b - a, b - a), np.uint8)
-            for k in range(POSITIONS):
-                agree += s[k][:, None] == s[k][None, :]
-            near = agree >= floor
-            if left[own[0]] != right[own[0]]:
-                near &= mine[own][:, None] != mine[own][None, :]
-            head = _forest(near | np.eye(b - a, dtype=bool))
-            far = np.flatnonzero(head != np.arange(b - a))
-            src.append(cls[own[far]])
-            dst.append(cls[own[head[far]]])
-        join = lambda x: np.concatenate(x) if x else np.zeros(0, np.int64)
-        return pa.table({"src": pa.array(join(src), pa.int64()), "dst": pa.array(join(dst), pa.int64())})
+            for one, other in _tiles(mine[own], left[own[0]] != right[own[0]], BLOCK):
+                rows = own[np.append(one, other)]
+                s = np.ascontiguousarray(sketch[rows].T)
+                agree = np.zeros((len(rows), len(rows)), np.uint8)
+                for k in range(POSITIONS):
+                    agree += s[k][:, None] == s[k][None, :]
+                head = _forest((agree >= floor) & _across(one, other) | np.eye(len(rows), dtype=bool))
+                src.append(label[rows])
+                dst.append(label[rows[head]])
+        ends, number = np.unique(np.concatenate(src + dst), return_inverse=True)
+        least = _least(*np.split(number, 2), len(ends))
+        far = np.flatnonzero(least != np.arange(len(ends)))
+        return pa.table({"src": pa.array(ends[far], pa.int64()), "dst": pa.array(ends[least[far]], pa.int64())})
 
     return run
 
 
-def _blocked(rows: DataFrame, size: str, block: int, name: str) -> DataFrame:
+def _blocks(size: F.Column, block: int) -> F.Column:
+    return F.least(F.ceil(size / F.lit(block)), F.lit(GRID)).cast("int")
+
+
+def _paired(rows: DataFrame) -> DataFrame:
+    """Each row once for every pair of blocks, i <= j, of its own block b and one of the first `upto`."""
+    return rows.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("upto") - 1))).withColumns({"i": F.least("b", "o"), "j": F.greatest("b", "o")}).drop("o", "upto")
+
+
+def _blocked(rows: DataFrame, size: str, block: int) -> DataFrame:
     """Each row once for every pair of blocks that it takes part in: i <= j, its own block b."""
-    n = F.ceil(F.col(size) / F.lit(block)).cast("int")
-    rows = rows.withColumn("nb", n).withColumn("b", F.pmod(F.xxhash64("cls", F.lit(7)), F.col("nb")).cast("int"))
-    return rows.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("nb") - 1))).withColumns({"i": F.least("b", "o"), "j": F.greatest("b", "o")}).drop("o", "nb")
+    rows = rows.withColumn("upto", _blocks(F.col(size), block))
+    return _paired(rows.withColumn("b", F.pmod(F.xxhash64("cls", F.lit(7)), F.col("upto")).cast("int")))
+
+
+def _forests(rows: DataFrame, classes: DataFrame, slot: F.Column, similarity: float) -> DataFrame:
+    """(src, dst): spanning forests of the likely pairs in the blocks of `rows`, each slot one task's."""
+    floor = math.ceil((similarity - SLACK) * POSITIONS)
+    slots = max(1, int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))) * 4
+    rows = rows.join(classes.select("cls", "sketch"), "cls").withColumn("slot", F.pmod(slot, F.lit(slots)))
+    return rows.select("slot", "node", "i", "j", "b", "label", "sketch").groupBy("slot").applyInArrow(_likely(floor), "src long, dst long")
+
+
+def _rest(leaves: DataFrame, part: DataFrame, classes: DataFrame, similarity: float) -> DataFrame | None:
+    """Likely pairs between parts of large buckets: (src, dst), labels of `part`; none where each bucket is one part."""
+    label = F.coalesce("label", "cls").alias("label")
+    large = cut(leaves.where(F.col("size") > BLOCK).select("cls", "node").join(part.withColumnRenamed("id", "cls"), "cls", "left").select("cls", "node", label))
+    parts = large.groupBy("node", "label").agg(F.count(F.lit(1)).alias("n"))
+    parts = cut(parts.groupBy("node").agg(F.max(F.struct("n", "label")).alias("top"), (F.sum("n") - F.max("n")).alias("others")).where("others > 0"))
+    if parts.isEmpty():
+        return None
+    rows = large.join(parts, "node").withColumns({"few": _blocks(F.col("others"), BLOCK), "many": _blocks(F.col("top.n"), BLOCK), "inner": F.col("label") == F.col("top.label")})
+    own = F.xxhash64("cls", "node")
+    rows = rows.withColumn("b", F.when(F.col("inner"), F.col("few") + F.pmod(own, F.col("many"))).otherwise(F.pmod(own, F.col("few"))).cast("int"))
+    rows = _paired(rows.withColumn("upto", F.when(F.col("inner"), F.col("few")).otherwise(F.col("few") + F.col("many"))))
+    return _forests(rows, classes, F.xxhash64("node", "i", "j"), similarity)
 
 
 def clusters(classes: DataFrame, similarity: float) -> DataFrame:
@@ -163,13 +236,14 @@ def clusters(classes: DataFrame, similarity: float) -> DataFrame:
     runs = runs_for(similarity, RECALL, DEPTH)
     paths = F.explode(F.array(*[F.struct(F.lit(r).alias("run"), F.xxhash64(F.lit(r), _value(r % POSITIONS)).alias("node")) for r in range(runs)]))
     level = classes.select("cls", paths.alias("p")).select("cls", "p.run", "p.node", F.lit(None).cast("long").alias("above"))
-    leaves = None
+    leaves, wide = None, False
     for depth in range(1, DEPTH + 1):
         level = cut(level)
         counts = level.groupBy("node").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
         sized = level.join(counts, "node")
         heavy = (F.col("size") > SMALL) & (F.col("size") <= WHOLE * F.coalesce("above", F.lit(1 << 60)))
-        more = depth < DEPTH and counts.where(F.col("size") > SMALL).limit(1).count() > 0
+        largest = counts.agg(F.max("size")).first()[0] or 0
+        more, wide = depth < DEPTH and largest > SMALL, wide or largest > BLOCK
         done = (sized.where(~heavy) if more else sized).select("cls", "run", "node", "size")
         leaves = done if leaves is None else leaves.unionByName(done)
         if not more:
@@ -178,12 +252,14 @@ def clusters(classes: DataFrame, similarity: float) -> DataFrame:
         ranked = F.slice(F.array_sort(F.transform(F.sequence(F.lit(0), F.lit(POSITIONS - 1)), lambda k: F.struct(F.xxhash64(F.col("node"), k).alias("h"), k.alias("k")))), 1, 2)
         split = sized.where(heavy).join(classes.select("cls", "sketch"), "cls").withColumn("two", ranked).withColumn("pos", F.explode("two.k"))
         level = split.select("cls", "run", F.xxhash64("node", "pos", _value("pos")).alias("node"), F.col("size").alias("above")).distinct()
-    leaves = _blocked(leaves.join(classes.select("cls", "sketch"), "cls"), "size", BLOCK, "node")
-    slots = max(1, int(leaves.sparkSession.conf.get("spark.sql.shuffle.partitions"))) * 4
-    leaves = leaves.withColumn("slot", F.when(F.col("size") <= BLOCK, F.pmod("node", F.lit(slots))).otherwise(F.pmod(F.xxhash64("node", "i", "j"), F.lit(slots))))
-    floor = math.ceil((similarity - SLACK) * POSITIONS)
-    edges = leaves.select("slot", "node", "i", "j", "b", "cls", "sketch").groupBy("slot").applyInArrow(_likely(floor), "src long, dst long")
-    return star_components(edges)
+    # blocks are dealt by the node, another way in each run, so that runs connect what one block has not met
+    n = F.ceil(F.col("size") / F.lit(BLOCK))
+    whole = leaves.withColumn("b", F.pmod(F.xxhash64("cls", "node"), n).cast("int")).withColumns({"i": F.col("b"), "j": F.col("b"), "label": F.col("cls")})
+    part = star_components(_forests(whole, classes, F.when(F.col("size") <= BLOCK, F.col("node")).otherwise(F.xxhash64("node", "b")), similarity))
+    rest = _rest(leaves, part, classes, similarity) if wide else None
+    if rest is None:
+        return part
+    return star_components(part.select(F.col("id").alias("src"), F.col("label").alias("dst")).unionByName(rest))
 
 
 def _compare(n: int, p: int, q: int):
@@ -221,19 +297,22 @@ def _compare(n: int, p: int, q: int):
         out: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []
         for a, b in zip(edge[:-1], edge[1:], strict=True):
             own = order[a:b]
+            if b - a < 2:
+                continue
             sets = []
             for k in own:
                 raw = np.frombuffer(unpack.decompress(bodies[int(k)].as_py()), np.uint8)
                 sets.append(gram_sets(raw, np.array([0, len(raw)]), n)[0])
-            if b - a < 2:
-                continue
-            size = np.array([len(s) for s in sets])
-            linked = overlaps(sets) * (p + q) >= p * (size[:, None] + size[None, :])
-            np.fill_diagonal(linked, False)
-            if left[own[0]] != right[own[0]]:
-                linked &= mine[own][:, None] != mine[own][None, :]
-            head = _forest(linked | np.eye(b - a, dtype=bool))
-            out.append((cls[own], linked @ copies[own], cls[own[head]], whole[own]))
+            links, src, dst = np.zeros(b - a, np.int64), [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+            for one, other in _tiles(mine[own], left[own[0]] != right[own[0]], EXACT_BLOCK):
+                rows = np.append(one, other)
+                size = np.array([len(sets[k]) for k in rows])
+                linked = (overlaps([sets[k] for k in rows]) * (p + q) >= p * (size[:, None] + size[None, :])) & _across(one, other)
+                links[rows] += linked @ copies[own[rows]]
+                src.append(rows)
+                dst.append(rows[_forest(linked | np.eye(len(rows), dtype=bool))])
+            peer = _least(np.concatenate(src), np.concatenate(dst), b - a)
+            out.append((cls[own], links, cls[own[peer]], whole[own]))
         cols = [np.concatenate(x) for x in zip(*out, strict=True)] if out else [np.zeros(0, np.int64)] * 4
         return pa.table({"cls": pa.array(cols[0], pa.int64()), "links": pa.array(cols[1].astype(np.int64), pa.int64()), "peer": pa.array(cols[2], pa.int64()), "whole": pa.array(cols[3].astype(bool))})
 
@@ -275,7 +354,7 @@ def _grouped(docs: DataFrame, n: int, similarity: tuple[int, int], id_col: str,
     texts = d.select("key", "text").join(reps, "key").mapInArrow(_own_bodies(n), "cls long, cluster long, copies long, body binary")
     texts = texts.withColumn("nth", F.row_number().over(Window.partitionBy("cls").orderBy("body"))).where("nth = 1").drop("nth")
     sizes = member.groupBy("cluster").agg(F.count(F.lit(1)).alias("size"))
-    rows = _blocked(cut(texts).join(sizes, "cluster"), "size", EXACT_BLOCK, "cluster")
+    rows = _blocked(cut(texts).join(sizes, "cluster"), "size", EXACT_BLOCK)
     total = member.count()
     slots = max(int(d.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-total // TASK_DOCS))
     rows = rows.withColumn("slot", F.pmod(F.xxhash64("cluster", "i", "j"), F.lit(slots)))
