@@ -8,7 +8,8 @@ its remainders fill, and the rest of fewer ids goes to sequences whose lengths a
 that nothing is padded.
 
 White space separates the tokenizer's words, so a text is encoded piece by piece, and pieces seen
-before are looked up.
+before are looked up: texts are parted and their distinct pieces found column by column, and a
+worker keeps what it has encoded from task to task.
 
 Defined results: a null or empty text is the closing id alone; repeated rows and null ids are packed
 like others; an empty table gives no pieces.
@@ -17,7 +18,7 @@ like others; an empty table gives no pieces.
 from __future__ import annotations
 
 import os
-import re
+from codecs import charmap_decode
 from collections.abc import Iterator
 from functools import lru_cache
 from itertools import chain
@@ -28,16 +29,14 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from joingraph.llm.common import chunks, documents, flat, gather, table
+from joingraph.llm.common import chunks, documents, flat, gather, table, words
 
 GROUP_TOKENS = 1 << 20
 COST_LINEAR, COST_SQUARE = 1.0, 1.0 / 1024
 #: Distinct pieces that a worker keeps encoded before it starts afresh.
 CACHED_PIECES = 1_000_000
-#: A word of plain or Latin-1 letters without the marks that end its run of text, else a whole run;
-#: the tokenizer parts these letters from the marks too, and knows their lower case only.
-PIECE = "[A-Za-zÀ-ÖØ-öø-ÿ]+(?=[.,;:!?]*(?:[ \t\n\r\x0b\x0c]|$))|[^ \t\n\r\x0b\x0c]+"
-LETTERS = re.compile("[A-Za-zÀ-ÖØ-öø-ÿ]+")
+#: Text that is encoded at once, unless a single text is longer.
+STEP_BYTES = 2 << 20
 PIECES = "doc_id long, start long, length long, ids binary, doc_tokens long, sequence_id long, offset long"
 
 
@@ -49,14 +48,58 @@ def _tokenizer(path: str):
     return Tokenizer.from_file(path)
 
 
+_LETTER, _MARK = np.zeros(256, bool), np.zeros(256, bool)
+_LETTER[[*range(ord("A"), ord("Z") + 1), *range(ord("a"), ord("z") + 1)]] = True
+_MARK[list(b".,;:!?")] = True
+#: First byte of the Latin-1 letters in UTF-8; of what it leads, two are signs.
+_LATIN, _SIGNS = 0xC3, (0x97, 0xB7)
+#: Characters that stand for bytes in byte-level vocabularies: others for 127 to 160 and 173, else the same.
+_SHOWN = "".join(chr(162 + b if 127 <= b <= 160 else 323 if b == 173 else b) for b in range(256))
+
+
+def pieces(raw: np.ndarray, bounds: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Starts and ends of the pieces of flat texts, which of them are plain, and the bounds of each text's.
+
+    A run of ASCII or Latin-1 letters is plain, without the marks that end it and are the next piece;
+    any other run between white space is one piece.  The tokenizer parts these letters from the
+    marks too, and knows their lower case only.
+    """
+    s, e, upto = words(raw, bounds)
+    if not len(s):
+        return s, e, np.zeros(0, bool), upto
+    letter = _LETTER[raw]
+    lead = np.flatnonzero(raw[:-1] == _LATIN)
+    lead = lead[(raw[lead + 1] != _SIGNS[0]) & (raw[lead + 1] != _SIGNS[1])]
+    letter[lead] = letter[lead + 1] = True
+    others = np.concatenate([[0], np.cumsum(~letter, dtype=np.int64)])
+    unmarked = np.maximum.accumulate(np.where(_MARK[raw], 0, np.arange(1, len(raw) + 1)))
+    stem = np.maximum(unmarked[e - 1], s)
+    letters = (stem > s) & (others[stem] == others[s])
+    parted = letters & (stem < e)
+    more = np.concatenate([[0], np.cumsum(parted)])
+    at, marks = np.arange(len(s)) + more[:-1], np.flatnonzero(parted)
+    starts, ends, plain = np.empty(len(s) + len(marks), np.int64), np.empty(len(s) + len(marks), np.int64), np.zeros(len(s) + len(marks), bool)
+    starts[at], ends[at], plain[at] = s, np.where(parted, stem, e), letters
+    starts[at[marks] + 1], ends[at[marks] + 1] = stem[marks], e[marks]
+    return starts, ends, plain, upto + more[upto]
+
+
+def _lowered(body: np.ndarray, letters: np.ndarray) -> np.ndarray:
+    """`body` with the ASCII and Latin-1 letters among the bytes `letters` in lower case."""
+    body = body + np.where(letters & (body >= ord("A")) & (body <= ord("Z")), np.uint8(32), np.uint8(0))
+    second = np.flatnonzero(letters & (body == _LATIN)) + 1
+    body[second[body[second] <= 0x9E]] += np.uint8(32)
+    return body
+
+
 class _Slots(dict):
     """Numbers for keys in the order in which they are first asked for; `new` has the latest."""
 
     def __init__(self):
         super().__init__()
-        self.new: list[str] = []
+        self.new: list[bytes] = []
 
-    def __missing__(self, key: str) -> int:
+    def __missing__(self, key: bytes) -> int:
         slot = self[key] = len(self)
         self.new.append(key)
         return slot
@@ -68,55 +111,66 @@ class PieceEncoder:
     def __init__(self, path: str):
         tokenizer = _tokenizer(path)
         self.batch = getattr(tokenizer, "encode_batch_fast", tokenizer.encode_batch)
-        self.split = re.compile(PIECE).findall
-        vocabulary = tokenizer.get_vocab()
-        self.ends_word = np.zeros(max(vocabulary.values()) + 1, bool)
-        self.ends_word[[i for token, i in vocabulary.items() if token.endswith("</w>")]] = True
+        self.merge = tokenizer.model.tokenize
+        # plain words go to the model as they are, if all that the tokenizer does to them is to write bytes as characters
+        probe = "plain words with ß à é ÿ í naïve straße øre"
+        self.direct = list(chain.from_iterable(self._merged([w.encode() for w in probe.split()]))) == tokenizer.encode(probe, add_special_tokens=False).ids
         self._clear()
 
     def _clear(self) -> None:
-        self.slots = _Slots()  # of pieces as they stand
-        self.lower: dict[str, int] = {}  # slot of a piece with these letters
-        self.ids, self.start, self.length = np.zeros(0, np.uint32), np.zeros(0, np.int64), np.zeros(0, np.int64)
+        self.slots = _Slots()  # of pieces, plain ones in lower case
+        self.slots[b""] = 0  # closes a text
+        self.ids, self.start, self.length = np.zeros(1, np.uint32), np.zeros(1, np.int64), np.ones(1, np.int64)
+
+    def _merged(self, plain: list[bytes]) -> list[list[int]]:
+        texts = charmap_decode(b" ".join(plain), "strict", _SHOWN)[0].split(" ") if plain else []
+        return [[token.id for token in self.merge(w)] for w in texts]
 
-    def _encode_new(self, closing: int) -> None:
+    def _encode_new(self, plain: np.ndarray) -> None:
         new, self.slots.new = self.slots.new, []
-        keys = [w.lower() if LETTERS.fullmatch(w) else w for w in new]
-        first = len(self.length)
-        unseen = sorted(set(keys).difference(self.lower), key=lambda w: LETTERS.fullmatch(w) is None)
-        plain = sum(LETTERS.fullmatch(w) is not None for w in unseen)
-        # a word of letters has one word end, so such words are encoded in one text and parted there
-        ids = np.array(self.batch([" ".join(unseen[:plain])], add_special_tokens=False)[0].ids, np.uint32)
-        upto = np.flatnonzero(self.ends_word[ids]) + 1
-        if len(upto) != plain:
-            ids, upto, plain = ids[:0], upto[:0], 0
-        coded = [e.ids for e in self.batch(unseen[plain:], add_special_tokens=False)] if len(unseen) > plain else []
-        if "" in unseen:  # the piece that closes a text
-            coded[unseen.index("") - plain] = [closing]
-        size = np.concatenate([np.diff(upto, prepend=0), np.fromiter(map(len, coded), np.int64, len(coded))]).astype(np.int64)
-        at = dict(zip(unseen, range(len(unseen)), strict=True))
-        own_start = np.append(len(self.ids) + np.cumsum(size) - size, self.start)
-        own_size = np.append(size, self.length)
-        pick = np.fromiter((at[k] if k in at else len(unseen) + self.lower[k] for k in keys), np.int64, len(keys))
-        for k, w in enumerate(keys):
-            self.lower.setdefault(w, first + k)
-        self.ids = np.concatenate([self.ids, ids, np.fromiter(chain.from_iterable(coded), np.uint32)])
-        self.start, self.length = np.append(self.start, own_start[pick]), np.append(self.length, own_size[pick])
+        plain = plain & self.direct
+        rest = [new[k].decode() for k in np.flatnonzero(~plain).tolist()]
+        coded = self._merged([new[k] for k in np.flatnonzero(plain).tolist()])
+        coded += [e.ids for e in self.batch(rest, add_special_tokens=False)] if rest else []
+        size = np.fromiter(map(len, coded), np.int64, len(coded))
+        place = np.argsort(np.argsort(~plain, kind="stable"))  # the plain ones come first
+        self.start = np.append(self.start, (len(self.ids) + np.cumsum(size) - size)[place])
+        self.length = np.append(self.length, size[place])
+        self.ids = np.append(self.ids, np.fromiter(chain.from_iterable(coded), np.uint32, int(size.sum())))
 
     def __call__(self, texts: list[str], closing: int) -> tuple[np.ndarray, np.ndarray]:
         """Flat ids with the closing id after each text, and the bounds of each."""
+        return self.encode(*flat(pa.array(texts, pa.large_string())), closing)
+
+    def encode(self, raw: np.ndarray, bounds: np.ndarray, closing: int) -> tuple[np.ndarray, np.ndarray]:
+        """The same of flat texts."""
         if len(self.slots) > CACHED_PIECES:
             self._clear()
-        found = [self.split(t) for t in texts]
-        for f in found:
-            f.append("")
-        at = np.fromiter(map(self.slots.__getitem__, chain.from_iterable(found)), np.int64, sum(map(len, found)))
+        self.ids[0] = closing
+        starts, ends, plain, upto = pieces(raw, bounds)
+        length = ends - starts
+        body = _lowered(gather(raw, starts, length), np.repeat(plain, length))
+        offsets = np.concatenate([[0], np.cumsum(length)]).astype(np.int32)
+        column = pa.Array.from_buffers(pa.binary(), len(starts), [None, pa.py_buffer(offsets), pa.py_buffer(body)]).dictionary_encode()
+        code, distinct, known = column.indices.to_numpy(), column.dictionary.to_numpy(zero_copy_only=False).tolist(), len(self.slots)
+        slot = np.fromiter(map(self.slots.__getitem__, distinct), np.int64, len(distinct))
         if self.slots.new:
-            self._encode_new(closing)
+            letters = np.zeros(len(distinct), bool)
+            letters[code] = plain
+            self._encode_new(letters[slot >= known])
+        # each text's pieces, then the closing one
+        n = np.diff(upto)
+        at = np.zeros(len(starts) + len(n), np.int64)
+        at[np.arange(len(starts)) + np.repeat(np.arange(len(n)), n)] = slot[code]
         size = self.length[at]
-        upto = np.concatenate([[0], np.cumsum(size)])
-        rows = np.concatenate([[0], np.cumsum([len(f) for f in found])]).astype(np.int64)
-        return gather(self.ids, self.start[at], size), upto[rows]
+        total = np.concatenate([[0], np.cumsum(size)])
+        return gather(self.ids, self.start[at], size), total[upto + np.arange(len(upto))]
+
+
+@lru_cache(1)
+def _encoder(path: str) -> PieceEncoder:
+    """The worker's encoder, which keeps its pieces from task to task."""
+    return PieceEncoder(path)
 
 
 def capacities(tokens: int, capacity: int) -> list[int]:
@@ -156,7 +210,7 @@ def pack(docs: DataFrame, path: str, capacity: int = 2048, closing: int = 1, id_
     that is run again gives the same ones."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, first = PieceEncoder(path), TaskContext.get().partitionId() << 36
+        encoder, first = _encoder(path), TaskContext.get().partitionId() << 36
         held: list[tuple[pa.Array, np.ndarray, np.ndarray]] = []
         tokens = 0
 
@@ -177,9 +231,9 @@ def pack(docs: DataFrame, path: str, capacity: int = 2048, closing: int = 1, id_
             return pa.RecordBatch.from_arrays(columns, [c.split()[0] for c in PIECES.split(", ")])
 
         for batch in batches:
-            _, bounds = flat(batch.column("text"))
-            for a, b in chunks(bounds):
-                ids, upto = encoder(batch.column("text").slice(a, b - a).to_pylist(), closing)
+            raw, bounds = flat(batch.column("text"))
+            for a, b in chunks(bounds, STEP_BYTES):
+                ids, upto = encoder.encode(raw[bounds[a] : bounds[b]], bounds[a : b + 1] - bounds[a], closing)
                 held.append((batch.column("doc_id").slice(a, b - a), ids, upto))
                 tokens += len(ids)
                 if tokens >= GROUP_TOKENS:
