@@ -32,7 +32,7 @@ import zstandard
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from joingraph.llm.common import NO_ID, chunks, cut, documents, flat, mix64, table, word_hashes, words
+from joingraph.llm.common import NO_ID, chunks, cut, documents, flat, mix64, table, trimmed, word_hashes, words
 from joingraph.operators.star_components import star_components
 
 N, SIMILARITY = 5, (4, 5)
@@ -343,7 +343,7 @@ def _grouped(docs: DataFrame, n: int, similarity: tuple[int, int], id_col: str,
     without n-grams), group (class that stands for its component), class_key, n_links."""
     p, q = similarity
     d = documents(docs, id_col, text_col).withColumns({"key": F.coalesce("doc_id", F.lit(int(NO_ID))), "twin": F.xxhash64("text")})
-    sketched = cut(d.mapInArrow(_sketch(n), SKETCHED))
+    sketched = cut(d.mapInArrow(trimmed(_sketch(n)), SKETCHED))
     classes = cut(sketched.where("n > 0").groupBy("cls").agg(F.min("key").alias("rep"), F.count(F.lit(1)).alias("copies"), F.first("sketch").alias("sketch")))
     part = clusters(classes, p / q)
     member = part.unionByName(part.select(F.col("label").alias("id"), "label").distinct()).select(F.col("id").alias("cls"), F.col("label").alias("cluster"))
@@ -351,7 +351,7 @@ def _grouped(docs: DataFrame, n: int, similarity: tuple[int, int], id_col: str,
 
     # one text for each class: of the rows with the least id, one whose n-grams are the class's
     reps = sketched.select("key", "cls").join(member, "cls").where("key = rep").select("key", "cls", "cluster", "copies").distinct()
-    texts = d.select("key", "text").join(reps, "key").mapInArrow(_own_bodies(n), "cls long, cluster long, copies long, body binary")
+    texts = d.select("key", "text").join(reps, "key").mapInArrow(trimmed(_own_bodies(n)), "cls long, cluster long, copies long, body binary")
     texts = texts.withColumn("nth", F.row_number().over(Window.partitionBy("cls").orderBy("body"))).where("nth = 1").drop("nth")
     sizes = member.groupBy("cluster").agg(F.count(F.lit(1)).alias("size"))
     rows = _blocked(cut(texts).join(sizes, "cluster"), "size", EXACT_BLOCK)

@@ -7,7 +7,8 @@ whose names clash with its own, never reach its plan.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+from collections.abc import Callable, Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -17,7 +18,7 @@ from pyspark.sql import functions as F
 
 from joingraph.recovery import cut
 
-__all__ = ["NO_ID", "chunks", "cut", "documents", "flat", "gather", "mix64", "parts_for", "powers", "table", "union_of", "word_hashes", "words"]
+__all__ = ["NO_ID", "chunks", "cut", "documents", "flat", "gather", "mix64", "parts_for", "powers", "table", "trimmed", "union_of", "word_hashes", "words"]
 
 #: Text that one vectorised step works on at most, unless a single text is longer.
 CHUNK_BYTES = 1 << 20
@@ -42,6 +43,25 @@ def parts_for(spark: SparkSession, rows: int, rows_each: int) -> int:
     return max(floor, -(-int(rows) // rows_each))
 
 
+def _trim() -> None:
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library
+        pass
+
+
+def trimmed(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """`run`, after which what it has freed goes back to the system: a worker outlives its task by a
+    minute, beside the executor's next stages."""
+
+    def out(batches: Iterator) -> Iterator:
+        yield from run(batches)
+        _trim()
+
+    return out
+
+
 def flat(column: pa.Array | pa.ChunkedArray) -> tuple[np.ndarray, np.ndarray]:
     """UTF-8 bytes of a string column end to end, and the n + 1 bounds of its rows."""
     if isinstance(column, pa.ChunkedArray):

@@ -8,8 +8,7 @@ its remainders fill, and the rest of fewer ids goes to sequences whose lengths a
 that nothing is padded.
 
 White space separates the tokenizer's words, so a text is encoded piece by piece, and pieces seen
-before are looked up: texts are parted and their distinct pieces found column by column, and a
-worker keeps what it has encoded from task to task.
+before are looked up: texts are parted and their distinct pieces found column by column.
 
 Defined results: a null or empty text is the closing id alone; repeated rows and null ids are packed
 like others; an empty table gives no pieces.
@@ -29,7 +28,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from joingraph.llm.common import chunks, documents, flat, gather, table, words
+from joingraph.llm.common import chunks, documents, flat, gather, table, trimmed, words
 
 GROUP_TOKENS = 1 << 20
 COST_LINEAR, COST_SQUARE = 1.0, 1.0 / 1024
@@ -167,12 +166,6 @@ class PieceEncoder:
         return gather(self.ids, self.start[at], size), total[upto + np.arange(len(upto))]
 
 
-@lru_cache(1)
-def _encoder(path: str) -> PieceEncoder:
-    """The worker's encoder, which keeps its pieces from task to task."""
-    return PieceEncoder(path)
-
-
 def capacities(tokens: int, capacity: int) -> list[int]:
     """Full sequences for `tokens` ids, then powers of two for what is left over."""
     rest = tokens % capacity
@@ -210,7 +203,7 @@ def pack(docs: DataFrame, path: str, capacity: int = 2048, closing: int = 1, id_
     that is run again gives the same ones."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, first = _encoder(path), TaskContext.get().partitionId() << 36
+        encoder, first = PieceEncoder(path), TaskContext.get().partitionId() << 36
         held: list[tuple[pa.Array, np.ndarray, np.ndarray]] = []
         tokens = 0
 
@@ -242,7 +235,7 @@ def pack(docs: DataFrame, path: str, capacity: int = 2048, closing: int = 1, id_
         if held:
             yield flush()
 
-    return documents(docs, id_col, text_col).mapInArrow(run, PIECES)
+    return documents(docs, id_col, text_col).mapInArrow(trimmed(run), PIECES)
 
 
 def op5(spark: SparkSession, sf_dir: str) -> DataFrame:

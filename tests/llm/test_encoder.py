@@ -1,7 +1,8 @@
-"""The packing's encoder: its pieces, and that no worker encodes a piece twice."""
+"""The packing's encoder: its pieces, and what its tasks leave in a worker."""
 
 import random
 import re
+from pathlib import Path
 
 import numpy as np
 import pytest
@@ -49,18 +50,18 @@ def test_ids_are_the_tokenizers(direct):
             assert ids[upto[k] : upto[k + 1]].tolist() == [*tokenizer.encode(text, add_special_tokens=False).ids, 1], repr(text)
 
 
-def test_a_worker_keeps_its_pieces():
-    """A second task on the same worker asks the tokenizer for new pieces only."""
-    path = P.path("word_bpe_49k.json")
-    first = packing._encoder(path)
-    want = first(texts(4, 200), 1)
-    encoder, asked = packing._encoder(path), []
-    merge, batch = encoder.merge, encoder.batch
-    encoder.merge = lambda w: asked.append(w) or merge(w)
-    encoder.batch = lambda ws, **kw: asked.extend(ws) or batch(ws, **kw)
-    try:
-        got = encoder(texts(4, 200), 1)
-    finally:
-        encoder.merge, encoder.batch = merge, batch
-    assert not asked
-    assert all((a == b).all() for a, b in zip(got, want, strict=True))
+def test_a_task_leaves_little_memory():
+    """What a task has freed goes back when it ends, not with the worker's end."""
+    from joingraph.llm.common import trimmed
+
+    def own():
+        return int(re.search(r"Pss_Anon:\s+(\d+)", Path("/proc/self/smaps_rollup").read_text())[1]) // 1024
+
+    def run(batches):
+        held = [bytes(50_000) for _ in range(6000)]  # too small for mappings of their own
+        pins.extend(held[-1:])  # and the last one keeps the heap's end
+        yield from batches
+
+    pins, before = [], own()
+    assert list(trimmed(run)(iter([1, 2]))) == [1, 2]
+    assert own() - before < 100
