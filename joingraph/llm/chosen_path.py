@@ -6,8 +6,10 @@ one position; a bucket above SMALL rows is split again and again, by its two pos
 first in a hash order of its own path, and every document follows both.  A bucket is brute-forced on
 the embedded sets once it is small, once a split has left it nearly whole (its documents agree
 almost everywhere, so more splits would not part them), or at DEPTH.  Runs repeat until a pair at
-the threshold is missed with a chance below 1 - RECALL, were it split DEPTH times in each.  Buckets
-that stay large are brute-forced in blocks, so no bucket is ever one task's: first each block within
+the threshold is missed with a chance below 1 - RECALL, were it split DEPTH times in each.  Before
+the first split large buckets are compared block by block; what that has connected is one part from
+then on.  A bucket that is one part needs nothing more, and one with at most SMALL documents outside
+its largest part is not split: those meet all of it.  Buckets that stay large are brute-forced in blocks, so no bucket is ever one task's: first each block within
 itself, dealt anew in each run, then, where a bucket's documents are not all connected by now, those
 outside its largest part against all of it.
 
@@ -216,10 +218,29 @@ def _forests(rows: DataFrame, classes: DataFrame, slot: F.Column, similarity: fl
     return rows.select("slot", "node", "i", "j", "b", "label", "sketch").groupBy("slot").applyInArrow(_likely(floor), "src long, dst long")
 
 
+def _mixed(rows: DataFrame, labelled: bool) -> DataFrame:
+    """Rows of the buckets that are not connected yet, with the bucket's size and how many `others` it has
+    outside its largest part; where not `labelled`, each row is a part."""
+    if labelled:
+        parts = rows.groupBy("node", "label").agg(F.count(F.lit(1)).alias("n"))
+        counts = parts.groupBy("node").agg(F.sum("n").alias("size"), (F.sum("n") - F.max("n")).alias("others"))
+    else:
+        counts = rows.groupBy("node").agg(F.count(F.lit(1)).alias("size"), (F.count(F.lit(1)) - 1).alias("others"))
+    return cut(rows.join(counts.where("others > 0"), "node"))
+
+
+def _within(buckets: DataFrame, classes: DataFrame, similarity: float) -> DataFrame:
+    """Likely pairs inside the blocks of buckets, (src, dst) of labels; blocks are dealt by the node, another
+    way in each run, so that runs connect what one block has not met."""
+    n = F.ceil(F.col("size") / F.lit(BLOCK))
+    whole = buckets.withColumn("b", F.pmod(F.xxhash64("cls", "node"), n).cast("int")).withColumns({"i": F.col("b"), "j": F.col("b")})
+    return _forests(whole, classes, F.when(F.col("size") <= BLOCK, F.col("node")).otherwise(F.xxhash64("node", "b")), similarity)
+
+
 def _rest(leaves: DataFrame, part: DataFrame, classes: DataFrame, similarity: float) -> DataFrame | None:
     """Likely pairs between parts of large buckets: (src, dst), labels of `part`; none where each bucket is one part."""
     label = F.coalesce("label", "cls").alias("label")
-    large = cut(leaves.where(F.col("size") > BLOCK).select("cls", "node").join(part.withColumnRenamed("id", "cls"), "cls", "left").select("cls", "node", label))
+    large = cut(leaves.select("cls", "node").join(part.withColumnRenamed("id", "cls"), "cls", "left").select("cls", "node", label))
     parts = large.groupBy("node", "label").agg(F.count(F.lit(1)).alias("n"))
     parts = cut(parts.groupBy("node").agg(F.max(F.struct("n", "label")).alias("top"), (F.sum("n") - F.max("n")).alias("others")).where("others > 0"))
     if parts.isEmpty():
@@ -235,28 +256,32 @@ def clusters(classes: DataFrame, similarity: float) -> DataFrame:
     """(id, label) of classes (cls, sketch) connected by likely pairs."""
     runs = runs_for(similarity, RECALL, DEPTH)
     paths = F.explode(F.array(*[F.struct(F.lit(r).alias("run"), F.xxhash64(F.lit(r), _value(r % POSITIONS)).alias("node")) for r in range(runs)]))
-    level = classes.select("cls", paths.alias("p")).select("cls", "p.run", "p.node", F.lit(None).cast("long").alias("above"))
-    leaves, wide = None, False
+    level = classes.select("cls", paths.alias("p")).select("cls", "p.run", "p.node", F.lit(None).cast("long").alias("above"), F.col("cls").alias("label"))
+    leaves, large, near = None, None, None
     for depth in range(1, DEPTH + 1):
-        level = cut(level)
-        counts = level.groupBy("node").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-        sized = level.join(counts, "node")
-        heavy = (F.col("size") > SMALL) & (F.col("size") <= WHOLE * F.coalesce("above", F.lit(1 << 60)))
-        largest = counts.agg(F.max("size")).first()[0] or 0
-        more, wide = depth < DEPTH and largest > SMALL, wide or largest > BLOCK
-        done = (sized.where(~heavy) if more else sized).select("cls", "run", "node", "size")
+        sized = _mixed(cut(level), near is not None)
+        heavy = (F.col("others") > SMALL) & (F.col("size") <= WHOLE * F.coalesce("above", F.lit(1 << 60)))
+        more = depth < DEPTH and (sized.agg(F.max("others")).first()[0] or 0) > SMALL
+        done = (sized.where(~heavy) if more else sized).select("cls", "node", "size", "label")
         leaves = done if leaves is None else leaves.unionByName(done)
         if not more:
             break
+        split = sized.where(heavy).drop("others")
+        if near is None:
+            near = star_components(_within(split, classes, similarity))
+            split = split.drop("size", "label").join(near.withColumnRenamed("id", "cls"), "cls", "left").withColumn("label", F.coalesce("label", "cls"))
+            # one block has been compared whole; of larger buckets with few outside the largest part only these are left
+            split = _mixed(split, True).where(F.col("size") > BLOCK)
+            large = split.where(F.col("others") <= SMALL).select("cls", "node", "size")
+            split = split.where(F.col("others") > SMALL)
         # two positions of least hash under the node's own path
         ranked = F.slice(F.array_sort(F.transform(F.sequence(F.lit(0), F.lit(POSITIONS - 1)), lambda k: F.struct(F.xxhash64(F.col("node"), k).alias("h"), k.alias("k")))), 1, 2)
-        split = sized.where(heavy).join(classes.select("cls", "sketch"), "cls").withColumn("two", ranked).withColumn("pos", F.explode("two.k"))
-        level = split.select("cls", "run", F.xxhash64("node", "pos", _value("pos")).alias("node"), F.col("size").alias("above")).distinct()
-    # blocks are dealt by the node, another way in each run, so that runs connect what one block has not met
-    n = F.ceil(F.col("size") / F.lit(BLOCK))
-    whole = leaves.withColumn("b", F.pmod(F.xxhash64("cls", "node"), n).cast("int")).withColumns({"i": F.col("b"), "j": F.col("b"), "label": F.col("cls")})
-    part = star_components(_forests(whole, classes, F.when(F.col("size") <= BLOCK, F.col("node")).otherwise(F.xxhash64("node", "b")), similarity))
-    rest = _rest(leaves, part, classes, similarity) if wide else None
+        split = split.join(classes.select("cls", "sketch"), "cls").withColumn("two", ranked).withColumn("pos", F.explode("two.k"))
+        level = split.select("cls", "run", F.xxhash64("node", "pos", _value("pos")).alias("node"), F.col("size").alias("above"), "label").distinct()
+    met = _within(leaves, classes, similarity)
+    part = star_components(met if near is None else met.unionByName(near.select(F.col("id").alias("src"), F.col("label").alias("dst"))))
+    wide = leaves.where(F.col("size") > BLOCK).select("cls", "node", "size")
+    rest = _rest(wide if large is None else wide.unionByName(large), part, classes, similarity)
     if rest is None:
         return part
     return star_components(part.select(F.col("id").alias("src"), F.col("label").alias("dst")).unionByName(rest))

@@ -35,6 +35,33 @@ def test_rows_of_a_large_group_stay_linear(spark, monkeypatch):
     assert max(made[1:]) <= 4 * len(rows), made
 
 
+def test_a_connected_group_is_not_split(spark, monkeypatch):
+    """Of a group that its first blocks connect, only what lies outside goes on; one row in ten shares but buckets or has a family of its own."""
+    for name, value in (("SMALL", 6), ("BLOCK", 12), ("EXACT_BLOCK", 12), ("GRID", 4)):
+        monkeypatch.setattr(chosen_path, name, value)
+    levels, held = [], chosen_path.cut
+
+    def counted(df):
+        out = held(df)
+        if "above" in out.columns and "size" not in out.columns:
+            levels.append(out.count())
+        return out
+
+    monkeypatch.setattr(chosen_path, "cut", counted)
+    rng, rows = random.Random(9), []
+    base = [f"w{rng.randint(0, 10**6)}" for _ in range(150)]
+    half = base[:75] + [f"v{k}" for k in range(75)]
+    for i in range(200):
+        w = list(base if i % 20 else half)
+        for k in rng.sample(range(150), rng.randint(1, 2) if i % 20 != 10 else 30):
+            w[k] = f"x{i}_{k}"
+        rows.append((i, " ".join(w)))
+    got = Counter((r.doc_id, r.class_id, r.n_links) for r in chosen_path.jaccard_join(docs(spark, rows)).collect())
+    assert got == Counter(near_brute(rows))
+    runs = chosen_path.runs_for(0.8, chosen_path.RECALL, chosen_path.DEPTH)
+    assert levels[0] == runs * len(rows) and sum(levels[1:]) <= 2 * levels[0], levels  # 10320 rows when every level split it again
+
+
 def test_tiles_meet_each_pair_once():
     rng = np.random.default_rng(2)
     for cross in (False, True):
